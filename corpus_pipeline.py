@@ -7,7 +7,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tilecomp.llm import mixing, secret_scan, toxicity
+from tilecomp.llm import mixing, near_dedup, packing, secret_scan, toxicity
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -16,6 +16,11 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return toxicity.drop_toxic(docs, toxicity.train(docs, labels))
 
 
+def keep_one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group of near-duplicates (five-word shingles, similarity 0.8 or more) stays."""
+    return near_dedup.keep_one(docs)
+
+
 def redact_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Every document stays; found secrets are replaced in its text."""
     return secret_scan.redact(docs)
@@ -26,7 +31,12 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return mixing.mix_documents(docs)
 
 
-STAGES = [("toxicity", drop_toxic), ("secrets", redact_secrets), ("mixing", mix_sources)]
+def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of all documents, repeats counted, placed in sequences."""
+    return packing.packed_pieces(docs)
+
+
+STAGES = [("toxicity", drop_toxic), ("near-duplicates", keep_one_of_each), ("secrets", redact_secrets), ("mixing", mix_sources), ("packing", pack_sequences)]
 
 #: SQL can't express the classifiers, sketches and tokens.
 ORACLE_SQL = None
