@@ -10,7 +10,6 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tilecomp.kernels.arrow import blocks, slim, tile_batch, tile_schema, unbits, within
-from tilecomp.lang.monoids import MONOIDS
 from tilecomp.lang.exprs import to_numpy
 from tilecomp.plan.tiles import Shape, fast_product, key_classes, merge_partials, oriented, partial_batch, partial_schema, product_of, reduced
 from tilecomp.storage.arrays import Tiled
@@ -33,7 +32,7 @@ class _Kernel:
     def __init__(self, s: Shape, dims: tuple[int, ...]):
         self.s, self.dims, self.n, self.keyed = s, dims, s.side, key_classes(s)
         self.shared = next(a for a in s.order if a not in self.keyed)
-        self.fast, self.ufunc = fast_product(s, None, 2), MONOIDS[s.aggs[0][1]].ufunc
+        self.fast, self.ufunc = fast_product(s, None, 2), s.monoids[s.aggs[0][1]][0]
 
     def block(self, side: int, t: int, k: int, cells: np.ndarray, mask: bytes | None) -> tuple[np.ndarray, np.ndarray]:
         x, n = self.s.inputs[side], self.n

@@ -43,6 +43,8 @@ class Shape:
     group: list[str] | None
     numbers: dict[str, object]
     aggs: list[tuple[str, str, Expr]] = field(default_factory=list)
+    #: ufunc and identity of each monoid in use: they travel with the shape, so that a user's own reach the executors.
+    monoids: dict[str, tuple] = field(default_factory=dict)
 
     @property
     def side(self) -> int:
@@ -116,7 +118,7 @@ def analyse(c: Comp, arrays: dict[str, object], numbers: dict[str, object]) -> S
         aggs, value = normalize_group(value, lifted)
         if any(MONOIDS[m].ufunc is None for _, m, _ in aggs):
             raise NotTiled("a reduction that is not of numbers")
-    return Shape(inputs, classes, {k: extent[k] for k in set(classes.values())}, conds, key, value, group, numbers, aggs)
+    return Shape(inputs, classes, {k: extent[k] for k in set(classes.values())}, conds, key, value, group, numbers, aggs, {m: (MONOIDS[m].ufunc, MONOIDS[m].identity) for _, m, _ in aggs})
 
 
 def joined(s: Shape, broadcast: int | None = None) -> DataFrame:
@@ -280,12 +282,12 @@ def _parts(s: Shape, r: Row, order: list[str], rank: int) -> tuple[tuple[np.ndar
     gone = tuple(range(rank, len(order)))
     out = []
     for _, m, e in s.aggs:
-        u = MONOIDS[m].ufunc
+        u = s.monoids[m][0]
         if m == "count":
             out.append(mask.sum(axis=gone).astype(float))
             continue
         with np.errstate(all="ignore"):
-            v = np.where(mask, np.asarray(to_numpy(e, r.env), float), MONOIDS[m].identity)
+            v = np.where(mask, np.asarray(to_numpy(e, r.env), float), s.monoids[m][1])
         v = np.broadcast_to(v, mask.shape)
         for a in reversed(gone):
             v = u.reduce(v, axis=a)
@@ -321,7 +323,7 @@ def partial_batch(items: list, rank: int, parts: int) -> pa.RecordBatch:
 def merge_partials(df: DataFrame, s: Shape, dims: tuple[int, ...]) -> Tiled:
     """Second half of a reduction: rows of one block arrive together, in order, and are merged as they stream by."""
     rank, n, parts = len(dims), s.side, len(s.aggs)
-    keys, ufuncs, names = tile_columns(rank), tuple(MONOIDS[m].ufunc for _, m, _ in s.aggs), [a for a, _, _ in s.aggs]
+    keys, ufuncs, names = tile_columns(rank), tuple(s.monoids[m][0] for _, m, _ in s.aggs), [a for a, _, _ in s.aggs]
     shape = (n,) * rank
 
     def close(key, held) -> pa.RecordBatch:
@@ -375,7 +377,7 @@ def product_of(s: Shape, a: np.ndarray, b: np.ndarray, ma: np.ndarray | None, mb
     if fast:
         return np.where(ma, a, 0.0) @ np.where(mb, b, 0.0), mask
     _, m, e = s.aggs[0]
-    u, unit = MONOIDS[m].ufunc, MONOIDS[m].identity
+    u, unit = s.monoids[m]
     out = np.full(mask.shape, float(unit))
     names = [x.value for x in s.inputs]
     with np.errstate(all="ignore"):
@@ -390,7 +392,7 @@ def reduced(s: Shape, dims: tuple[int, ...], broadcast: int | None = None) -> Ti
     keyed = key_classes(s)
     order, rank, n, parts = [*keyed, *(a for a in s.order if a not in keyed)], len(keyed), s.side, len(s.aggs)
     product, fast = is_product(s), fast_product(s, None, rank)
-    ufuncs, m = tuple(MONOIDS[x].ufunc for _, x, _ in s.aggs), len(s.order)
+    ufuncs, m = tuple(s.monoids[x][0] for _, x, _ in s.aggs), len(s.order)
     shared = order[-1]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
