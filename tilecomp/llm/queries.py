@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tilecomp.llm import licenses, mixing, near_dedup, packing, repetition, secret_scan, substring_dedup, toxicity, vptree, warc
+from tilecomp.llm import licenses, mixing, near_dedup, oracles, packing, repetition, secret_scan, substring_dedup, toxicity, vptree, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -58,4 +58,5 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_repetition, op2_substring_dedup, op3_near_dedup, op4_toxicity, op5_mixing, op6_warc, op7_licenses, op8_neighbours, op9_secrets, op10_packing)}
-ORACLE_SQL: dict[str, str] = {}
+#: The others are tested against brute force: learnt or probabilistic, with checksums, or on tokens that SQL lacks.
+ORACLE_SQL: dict[str, str] = {"op1_repetition": oracles.OP1, "op2_substring_dedup": oracles.OP2, "op3_near_dedup": oracles.OP3, "op5_mixing": oracles.OP5, "op6_warc": oracles.OP6}
