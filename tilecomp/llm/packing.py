@@ -25,6 +25,7 @@ import heapq
 import os
 import zlib
 from collections.abc import Iterator
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
@@ -41,7 +42,7 @@ SHARD_WINDOWS = 128
 CHUNK = 1 << 15
 END_ID = 2
 VOCABULARY = "word_bpe_49k.json"
-CACHE_WORDS = 700_000
+CACHE_WORDS = 400_000
 PREFIX_ROWS = 1 << 17
 STRIDE = 1 << 20
 
@@ -67,75 +68,103 @@ class WordEncoder:
 
         self.tool, self.bound, self.end_id = Tokenizer.from_file(path), bound, end_id
         special = self.tool.get_added_tokens_decoder()
-        self.mark_id, mark = min((k, t.content) for k, t in special.items())
-        self.mark, self.specials = mark, [t.content.encode() for t in special.values()]
+        self.mark_id, self.mark = min((k, t.content) for k, t in special.items())
+        self.specials = [t.content.encode() for t in special.values()]
         normal = self.tool.normalizer
         self.lowers = normal is not None and normal.normalize_str("AZ") == "az"
         self.dtype = np.uint16 if self.tool.get_vocab_size() <= 1 << 16 else np.uint32
-        self.tails = {c: self._plain(c.decode()) for c in (b".", b",")}
-        self.reset()
+        self.tails = {c: self._plain(chr(c)) for c in b".,"}
+        self.single_tails = all(len(t) == 1 for t in self.tails.values())
+        self.flat, self.used = np.array([self.end_id] * 1024, self.dtype), 1
+        self.start, self.length = np.zeros(1024, np.int64), np.ones(1024, np.int64)
+        self._index([])
 
     def _plain(self, text: str) -> list[int]:
         return self.tool.encode(text, add_special_tokens=False).ids
 
-    def reset(self) -> None:
-        outer = self
+    def _index(self, known: list[tuple[bytes, int]]) -> None:
+        """The words by number, from 1; asking for a new one notes that it must be learnt."""
+        self.pending: list[bytes] = []
+        self.pending_at: list[int] = []
+        self.composed: list[tuple[int, int, int]] = []
+        words, at, composed, tails = self.pending, self.pending_at, self.composed, self.tails if self.single_tails else {}
 
         class Index(dict):
             def __missing__(self, word: bytes) -> int:
                 self[word] = k = len(self) + 1
-                tail = word[-1:]
-                if tail in outer.tails and word[-2:-1].islower() and not any(s in word for s in outer.specials):
-                    outer.composed.append((k, self[word[:-1]], tail))
+                if word[-1] in tails and word[-2:-1].islower():
+                    composed.append((k, self[word[:-1]], word[-1]))
                 else:
-                    outer.pending.append((k, word))
+                    words.append(word)
+                    at.append(k)
                 return k
 
-        self.index, self.pending, self.composed = Index(), [], []
-        self.flat, self.used = np.array([self.end_id] * 1024, self.dtype), 1
-        self.start, self.length = np.zeros(1024, np.int64), np.ones(1024, np.int32)
+        self.index = Index(known)
+
+    def _forget(self) -> None:
+        """Keeps the half of the words that was met first, which holds the frequent ones."""
+        n = self.bound // 2
+        self._index(list(islice(self.index.items(), n)))
+        keep = np.arange(n + 1)
+        self.flat, stop = self._gather(keep)
+        self.used = len(self.flat)
+        self.length[: n + 1] = np.diff(np.append(0, stop))
+        self.start[: n + 1] = stop - self.length[: n + 1]
 
-    def _store(self, k: int, ids) -> None:
-        n = len(ids)
-        while self.used + n > len(self.flat):
+    def _gather(self, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        lens = self.length[at]
+        stop = np.cumsum(lens)
+        return self.flat[np.repeat(self.start[at] - (stop - lens), lens) + np.arange(stop[-1] if len(stop) else 0)], stop
+
+    def _append(self, ids: np.ndarray) -> int:
+        """Adds ids to the store; where they begin."""
+        while self.used + len(ids) > len(self.flat):
             self.flat = np.concatenate([self.flat, self.flat])
-        self.flat[self.used : self.used + n] = ids
-        self.start[k], self.length[k] = self.used, n
-        self.used += n
+        self.flat[self.used : self.used + len(ids)] = ids
+        self.used += len(ids)
+        return self.used - len(ids)
 
     def _learn(self) -> None:
         while len(self.index) + 1 > len(self.start):
             self.start, self.length = np.concatenate([self.start, self.start]), np.concatenate([self.length, self.length])
-        single = [(k, w) for k, w in self.pending if any(s in w for s in self.specials)]
-        joint = [(k, w) for k, w in self.pending if not any(s in w for s in self.specials)] if single else self.pending
-        for i in range(0, len(joint), 2000):
-            part = joint[i : i + 2000]
-            ids = np.array(self._plain(self.mark.join(w.decode() for _, w in part)), np.int64)
+        for i in range(0, len(self.pending), 2000):
+            words, at = self.pending[i : i + 2000], np.array(self.pending_at[i : i + 2000])
+            joined = self.mark.join([w.decode() for w in words])
+            ids = np.array(self.tool.encode_batch_fast([joined], add_special_tokens=False)[0].ids, np.int64)
             ends = np.flatnonzero(ids == self.mark_id)
-            if len(ends) != len(part) - 1:
-                single += part
+            if len(ends) != len(words) - 1:  # a word holds the mark itself
+                for k, w in zip(at, words, strict=True):
+                    own = np.array(self._plain(w.decode()), np.int64)
+                    self.start[k], self.length[k] = self._append(own), len(own)
                 continue
-            for (k, _), piece in zip(part, np.split(ids, ends), strict=True):
-                self._store(k, piece[1:] if len(piece) and piece[0] == self.mark_id else piece)
-        for k, w in single:
-            self._store(k, self._plain(w.decode()))
-        for k, stem, tail in sorted(self.composed):
-            self._store(k, [*self.flat[self.start[stem] : self.start[stem] + self.length[stem]], *self.tails[tail]])
-        self.pending, self.composed = [], []
+            first = np.append(0, ends + 1)
+            self.start[at], self.length[at] = self._append(ids) + first, np.append(ends, len(ids)) - first
+        if self.composed:
+            at, stem, tail = np.array(self.composed).T
+            ids, stop = self._gather(stem)
+            last = np.zeros(256, np.int64)
+            for c, t in self.tails.items():
+                last[c] = t[0]
+            ids = np.insert(ids, stop, last[tail])
+            lens = self.length[stem] + 1
+            self.start[at], self.length[at] = self._append(ids) + np.cumsum(lens) - lens, lens
+        self.pending.clear()
+        self.pending_at.clear()
+        self.composed.clear()
 
     def encode(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """All ids, each text's followed by the end id; and where each text's ids begin."""
         if len(self.index) > self.bound:
-            self.reset()
+            self._forget()
         parts = []
         for t in texts:
-            words = (t.lower() if self.lowers and b"<|" not in t and not any(s in t.lower() for s in self.specials) else t).split()
+            if self.lowers:
+                low = t.lower()
+                t = low if b"<|" not in low or not any(x in low for x in self.specials) else t
+            words = t.split()
             parts += [np.fromiter(map(self.index.__getitem__, words), np.int64, len(words)), np.zeros(1, np.int64)]
         self._learn()
-        at = np.concatenate(parts) if parts else np.zeros(0, np.int64)
-        lens = self.length[at].astype(np.int64)
-        stop = np.cumsum(lens)
-        ids = self.flat[np.repeat(self.start[at] - (stop - lens), lens) + np.arange(stop[-1] if len(stop) else 0)]
+        ids, stop = self._gather(np.concatenate(parts) if parts else np.zeros(0, np.int64))
         last = np.cumsum([len(p) for p in parts])[1::2] - 1
         return ids, np.append(0, stop[last]).astype(np.int64)
 
