@@ -249,22 +249,22 @@ def cogroup_gbj(spark, d):
 
 _NN = "select cast(l_partkey % 25 as bigint) k, l_quantity v, l_orderkey ok from lineitem"
 _MONOIDS = {
-    "sum": (F.sum("v"), "sum(v)"),
-    "count": (F.count("v"), "count(v)"),
-    "min": (F.min("v"), "min(v)"),
-    "max": (F.max("v"), "max(v)"),
-    "avg": (F.round(F.avg("v"), 6), "round(avg(v), 6)"),
-    "all": (F.bool_and(F.col("v") > 0), "bool_and(v > 0)"),
-    "any": (F.bool_or(F.col("v") > 49), "bool_or(v > 49)"),
-    "bitand": (F.bit_and(F.col("v").cast("long") + 64), "bit_and(cast(v as bigint) + 64)"),
-    "bitor": (F.bit_or(F.col("v").cast("long")), "bit_or(cast(v as bigint))"),
-    "bitxor": (F.bit_xor(F.col("v").cast("long")), "bit_xor(cast(v as bigint))"),
+    "sum": (lambda: F.sum("v"), "sum(v)"),
+    "count": (lambda: F.count("v"), "count(v)"),
+    "min": (lambda: F.min("v"), "min(v)"),
+    "max": (lambda: F.max("v"), "max(v)"),
+    "avg": (lambda: F.round(F.avg("v"), 6), "round(avg(v), 6)"),
+    "all": (lambda: F.bool_and(F.col("v") > 0), "bool_and(v > 0)"),
+    "any": (lambda: F.bool_or(F.col("v") > 49), "bool_or(v > 49)"),
+    "bitand": (lambda: F.bit_and(F.col("v").cast("long") + 64), "bit_and(cast(v as bigint) + 64)"),
+    "bitor": (lambda: F.bit_or(F.col("v").cast("long")), "bit_or(cast(v as bigint))"),
+    "bitxor": (lambda: F.bit_xor(F.col("v").cast("long")), "bit_xor(cast(v as bigint))"),
 }
 
 
 def _monoid(column):
     def run(spark, d):
-        return load(spark, d, "lineitem").select((F.col("l_partkey") % 25).alias("k"), F.col("l_quantity").alias("v")).groupBy("k").agg(column.alias("v"))
+        return load(spark, d, "lineitem").select((F.col("l_partkey") % 25).alias("k"), F.col("l_quantity").alias("v")).groupBy("k").agg(column().alias("v"))
 
     return run
 
