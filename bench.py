@@ -19,7 +19,7 @@ from pyspark.sql import SparkSession  # noqa: E402
 
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
-SIZE, SIDE, RANK = int(os.environ.get("BENCH_SIZE", "2000")), int(os.environ.get("BENCH_SIDE", "500")), 100
+SIZE, SIDE, RANK = int(os.environ.get("BENCH_SIZE", "4000")), int(os.environ.get("BENCH_SIDE", "1000")), int(os.environ.get("BENCH_RANK", "1000"))
 
 
 def main() -> None:
@@ -62,7 +62,7 @@ def main() -> None:
         clock(name, lambda name=name: drain(relational[name](spark, SF)))
 
     a = written_array(cat.synthetic(spark, SIZE, SIZE, SIDE), "bench")
-    block = bm.to_block_matrix(a).persist()
+    block = bm.to_block_matrix(a).cache()
     count(block)
     clock("add_native", lambda: drain(la.add(a, a, "native").df))
     clock("add_numpy", lambda: drain(la.add(a, a, "numpy").df))
@@ -72,7 +72,7 @@ def main() -> None:
     clock("multiply_block_matrix", lambda: count(block.multiply(block)))
 
     p, q = (written_array(x, "bench") for x in cat.factors(spark, SIZE, SIZE, RANK, SIDE))
-    bp, bq = (bm.to_block_matrix(x).persist() for x in (p, q))
+    bp, bq = (bm.to_block_matrix(x).cache() for x in (p, q))
     count(bp), count(bq)
 
     def ours() -> None:
@@ -80,7 +80,7 @@ def main() -> None:
         drain(p2.df), drain(q2.df)
 
     def theirs() -> None:
-        e = block.subtract(bp.multiply(bq.transpose())).persist()
+        e = block.subtract(bp.multiply(bq.transpose())).cache()
         p2 = bp.add(e.multiply(bq))
         q2 = bq.add(e.transpose().multiply(p2))
         count(p2), count(q2)

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from tilecomp.kernels.arrow import blocks, slim, tile_batch, tile_schema, unbits, within
 from tilecomp.lang.exprs import to_numpy
-from tilecomp.plan.tiles import Shape, fast_product, key_classes, merge_partials, oriented, partial_batch, partial_schema, product_of, reduced
+from tilecomp.plan.tiles import Shape, bounds, fast_product, key_classes, merge_partials, oriented, partial_batch, partial_schema, product_of, reduced
 from tilecomp.storage.arrays import Tiled
 
 
@@ -34,13 +34,13 @@ class _Kernel:
         self.shared = next(a for a in s.order if a not in self.keyed)
         self.fast, self.ufunc = fast_product(s, None, 2), s.monoids[s.aggs[0][1]][0]
 
-    def block(self, side: int, t: int, k: int, cells: np.ndarray, mask: bytes | None) -> tuple[np.ndarray, np.ndarray]:
+    def block(self, side: int, t: int, k: int, cells: np.ndarray, mask: bytes | None) -> tuple[np.ndarray, np.ndarray | None]:
         x, n = self.s.inputs[side], self.n
         at = {self.keyed[side]: t, self.shared: k}
         m = unbits(mask, (n, n))
-        m = within(tuple(at[a] for a in x.axes), tuple(self.s.extent[a] for a in x.axes), n) if m is None else m
+        m = bounds(tuple(at[a] for a in x.axes), tuple(self.s.extent[a] for a in x.axes), n) if m is None else m
         first = self.keyed[0] if side == 0 else self.shared
-        return oriented(cells.reshape(n, n), x.axes, first), oriented(m, x.axes, first)
+        return oriented(cells.reshape(n, n), x.axes, first), m if m is None else oriented(m, x.axes, first)
 
     def add(self, held: dict, key: tuple[int, int], a, b) -> None:
         v, mask = product_of(self.s, a[0], b[0], a[1], b[1], self.fast)
@@ -128,7 +128,7 @@ def grid(s: Shape, dims: tuple[int, ...], p: int, q: int, splits: int = 1) -> Ti
                     panel, k_at = [], k
                 own = kern.block(half, t, k, cells[i], b.column(5)[i].as_py())
                 if half == 0:
-                    panel.append((t, (own[0].copy(), own[1].copy())))
+                    panel.append((t, (own[0].copy(), None if own[1] is None else own[1].copy())))
                 else:
                     for row, a in panel:
                         kern.add(held, (row, t), a, own)

@@ -365,12 +365,19 @@ def fast_product(s: Shape, order: list[str], rank: int) -> bool:
     return isinstance(e, BinOp) and e.op == "*" and isinstance(e.left, Var) and isinstance(e.right, Var) and {e.left.name, e.right.name} == set(names)
 
 
+def bounds(tile: tuple[int, ...], dims: tuple[int, ...], n: int) -> np.ndarray | None:
+    """The cells within bounds, or None if all are."""
+    return None if all((t + 1) * n <= d for t, d in zip(tile, dims, strict=True)) else within(tile, dims, n)
+
+
 def oriented(x: np.ndarray, axes: list[str], first: str) -> np.ndarray:
     return x if axes[0] == first else x.T
 
 
 def product_of(s: Shape, a: np.ndarray, b: np.ndarray, ma: np.ndarray | None, mb: np.ndarray | None, fast: bool) -> tuple[np.ndarray, np.ndarray]:
     """One pair of blocks, left as (row, k) and right as (k, column): partial result and its cells that got a value."""
+    if fast and ma is None and mb is None:
+        return a @ b, np.ones((a.shape[0], b.shape[1]), bool)
     ma = np.ones(a.shape, bool) if ma is None else ma
     mb = np.ones(b.shape, bool) if mb is None else mb
     mask = (ma.astype(np.float32) @ mb.astype(np.float32)) > 0
@@ -403,14 +410,11 @@ def reduced(s: Shape, dims: tuple[int, ...], broadcast: int | None = None) -> Ti
                 tiles = {a: b.column(k).to_pylist() for k, a in enumerate(s.order)}
                 for r in range(b.num_rows):
                     x, y = s.inputs
-                    ks = within((tiles[shared][r],), (s.extent[shared],), n)
                     masks = []
-                    for k, (z, other) in enumerate(((x, keyed[0]), (y, keyed[1]))):
+                    for k, (z, first) in enumerate(((x, keyed[0]), (y, shared))):
                         w = unbits(b.column(m + 2 * k + 1)[r].as_py(), (n, n))
-                        w = within(tuple(tiles[a][r] for a in z.axes), tuple(s.extent[a] for a in z.axes), n) if w is None else w
-                        masks.append(oriented(w, z.axes, keyed[0] if k == 0 else shared))
-                        del other
-                    del ks
+                        w = bounds(tuple(tiles[a][r] for a in z.axes), tuple(s.extent[a] for a in z.axes), n) if w is None else w
+                        masks.append(w if w is None else oriented(w, z.axes, first))
                     v, mask = product_of(s, oriented(cells[0][r], x.axes, keyed[0]), oriented(cells[1][r], y.axes, shared), *masks, fast)
                     held.add(tuple(tiles[a][r] for a in keyed), (v,), mask)
             else:
