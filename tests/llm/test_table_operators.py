@@ -10,7 +10,7 @@ import numpy as np
 import pytest
 
 from tilecomp.llm import mixing, near_dedup, packing, vptree, warc
-from tilecomp.llm.components import components, merge
+from tilecomp.llm.components import components
 from tilecomp.llm.sketch import likely_similarity, registers
 
 
@@ -80,11 +80,11 @@ def test_sketch_merges_and_estimates():
     assert abs(got[0] - 1500 / 2500) < 0.1
 
 
-def test_components_of_chains_and_merges(spark):
+def test_components_of_chains(spark):
     links = spark.createDataFrame([(i, i + 1) for i in range(1, 40)] + [(50, 60), (60, 70)], "a long, b long")
     labels = {r.node: r.component for r in components(links).collect()}
     assert set(labels[i] for i in range(1, 41)) == {1} and labels[70] == 50
-    more = merge(components(links), spark.createDataFrame([(40, 70), (80, 90)], "a long, b long"))
+    more = components(links.union(spark.createDataFrame([(40, 70), (80, 90)], "a long, b long")))
     assert {r.node: r.component for r in more.collect()} == {**{i: 1 for i in [*range(1, 41), 50, 60, 70]}, 80: 80, 90: 80}
 
 
