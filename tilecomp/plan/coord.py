@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tilecomp.lang.ast import BinOp, Comp, ComprehensionError, Expr, Gen, Group, Let, PTuple, PVar, RangeE, Reduce, TupleE, Where, free_vars, pattern_vars, rebuild
+from tilecomp.lang.ast import BinOp, Comp, ComprehensionError, Expr, Gen, Group, Let, PTuple, PVar, RangeE, TupleE, Where, free_vars, pattern_vars
 from tilecomp.lang.exprs import constant, to_column
 from tilecomp.lang.monoids import MONOIDS
 from tilecomp.lang.rules import normalize_group
@@ -176,6 +176,3 @@ class CoordPlanner:
         key = head.items[0].items if isinstance(head.items[0], TupleE) else (head.items[0],)
         return df.select(*(to_column(e, env).cast("long").alias(f"i{k}") for k, e in enumerate(key)), to_column(head.items[1], env).alias("v"))
 
-
-def strip(e: Expr) -> Expr:
-    return strip(e.arg) if isinstance(e, Reduce) else rebuild(e, strip)

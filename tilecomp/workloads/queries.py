@@ -475,9 +475,3 @@ def synthetic_matmul(spark, d):
     a = cat.synthetic(spark, 90, 90, 32)
     return cells(la.matmul(a, a, "gbj_grid"), digits=4)
 
-
-def _built(text: str):
-    def run(spark, d):
-        return comp(text, spark, M=cat.qty(spark, d))
-
-    return run
