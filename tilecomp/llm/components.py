@@ -20,23 +20,10 @@ def components(links: DataFrame, rounds: int = 60) -> DataFrame:
     labels = written(both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("node"), F.least("a", "m").alias("component")), "labels")
     for _ in range(rounds):
         near = both.join(labels, both.b == labels.node).groupBy("a").agg(F.min("component").alias("m"))
-        low = written(labels.join(near, labels.node == near.a).select("node", F.least("component", "m").alias("component"), F.col("component").alias("was")), "labels")
-        to = low.select(F.col("node").alias("t_node"), F.col("component").alias("t_component"))
-        labels = written(low.join(to, low.component == F.col("t_node")).select("node", F.col("t_component").alias("component"), "was"), "labels")
+        low = labels.join(near, labels.node == near.a).select("node", F.least("component", "m").alias("low"), F.col("component").alias("was"))
+        to = labels.select(F.col("node").alias("t_node"), F.col("component").alias("t_component"))
+        labels = written(low.join(to, F.col("low") == F.col("t_node")).select("node", F.col("t_component").alias("component"), "was"), "labels")
         if not labels.where("component <> was").take(1):
             return labels.select("node", "component")
         labels = labels.select("node", "component")
     raise RuntimeError("components did not settle")
-
-
-def merge(labels: DataFrame | None, links: DataFrame) -> DataFrame:
-    """Labels (node, component) after adding links between nodes; nodes without a label are their own."""
-    if labels is None:
-        return components(links)
-    at = lambda c, end: labels.select(F.col("node").alias(f"n{end}"), F.col("component").alias(f"c{end}"))  # noqa: E731, ARG005
-    mapped = links.join(at("a", 1), F.col("a") == F.col("n1"), "left").join(at("b", 2), F.col("b") == F.col("n2"), "left")
-    mapped = written(mapped.select("a", "b", F.coalesce("c1", "a").alias("ca"), F.coalesce("c2", "b").alias("cb")), "merged")
-    over = components(mapped.select(F.col("ca").alias("a"), F.col("cb").alias("b"))).select(F.col("node").alias("top"), F.col("component").alias("over"))
-    fresh = mapped.select(F.col("a").alias("node"), F.col("ca").alias("component")).union(mapped.select("b", "cb"))
-    every = labels.union(fresh).distinct()
-    return written(every.join(over, F.col("component") == F.col("top"), "left").select("node", F.coalesce("over", "component").alias("component")), "labels")

@@ -7,8 +7,10 @@
 3. Pairs whose likely similarity (from both sketches jointly) is far below the
    threshold go; the others are confirmed on the full sets of both texts.
 4. Confirmed links are merged into components. Buckets that still hold several
-   components get other pivots, and what then remains is compared across
-   components pair by pair, so that no link between components is lost.
+   components get other pivots. In what then remains, the members outside a
+   bucket's main component are compared with all its members by their sketches,
+   block by block, so that no link between components is lost; only likely pairs
+   leave a block, each from the first bucket that both share.
 
 With 48 bands of 7 registers a pair at similarity 0.8 shares no bucket with a
 probability of about 0.00001.
@@ -31,16 +33,18 @@ from pyspark.sql import functions as F
 
 from tilecomp.llm._tables import small, written
 from tilecomp.llm._text import Piece, mix, pieces
-from tilecomp.llm.components import merge
+from tilecomp.llm.components import components
 from tilecomp.llm.sketch import REGISTERS, identity, likely_similarity, registers, shingles
 
 PERCENT = 80
 BAND = 7
 BANDS = REGISTERS // BAND
-PIVOT_ROUNDS = 3
+PIVOT_ROUNDS = 2
 #: Standard errors of the likely similarity by which a pair may fall short before it is dropped.
-SLACK = 5.0
+SLACK = 4.0
 BROADCAST_PAIRS = 20_000
+#: Members of a bucket in a block, on average.
+BLOCK = 1024
 
 
 def sketches(docs: DataFrame, k: int) -> DataFrame:
@@ -60,15 +64,83 @@ def sketches(docs: DataFrame, k: int) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_words long, n_shingles long, id_a long, id_b long, regs binary")
 
 
+def _keys_of(regs: np.ndarray) -> np.ndarray:
+    """The bucket key of every band of each row of registers."""
+    regs = regs.reshape(len(regs), BANDS, BAND).astype(np.uint64)
+    key = np.broadcast_to(np.arange(1, BANDS + 1, dtype=np.uint64), regs.shape[:2]).copy()
+    for c in range(BAND):
+        key = mix(key ^ regs[:, :, c] * np.uint64(0x9E3779B97F4A7C15))
+    return key.view(np.int64)
+
+
+def _registers(column: pa.Array) -> np.ndarray:
+    return np.frombuffer(b"".join(column.to_pylist()), np.uint16).reshape(len(column), REGISTERS)
+
+
 def _band_keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for i in range(0, batch.num_rows, 8192):
             part = batch.slice(i, 8192)
-            regs = np.frombuffer(b"".join(part.column(1).to_pylist()), np.uint16).reshape(part.num_rows, BANDS, BAND).astype(np.uint64)
-            key = np.broadcast_to(np.arange(1, BANDS + 1, dtype=np.uint64), regs.shape[:2]).copy()
-            for c in range(BAND):
-                key = mix(key ^ regs[:, :, c] * np.uint64(0x9E3779B97F4A7C15))
-            yield pa.RecordBatch.from_arrays([pa.array(key.reshape(-1).view(np.int64)), pa.array(np.repeat(part.column(0).to_numpy(), BANDS))], ["key", "rep"])
+            yield pa.RecordBatch.from_arrays([pa.array(_keys_of(_registers(part.column(1))).reshape(-1)), pa.array(np.repeat(part.column(0).to_numpy(), BANDS))], ["key", "rep"])
+
+
+def _least(percent: int) -> float:
+    """The likely similarity below which a pair is dropped."""
+    return percent / 100 - SLACK * np.sqrt(percent / 100 * (1 - percent / 100) / REGISTERS)
+
+
+def _sets(bodies: list[bytes], k: int) -> list[np.ndarray]:
+    """Shingle sets of compressed texts, a few at a time."""
+    open_, out = zstandard.ZstdDecompressor().decompress, []
+    for i in range(0, len(bodies), 64):
+        texts = [open_(x) for x in bodies[i : i + 64]]
+        offs = np.append(0, np.cumsum([len(t) for t in texts]))
+        h, o, _ = shingles(Piece(0, np.frombuffer(b"".join(texts), np.uint8), offs, np.zeros(len(texts), bool)), k)
+        out += np.split(h, o[1:-1])
+    return out
+
+
+def _linked(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
+    both = len(np.intersect1d(x, y, assume_unique=True))
+    return both > 0 and 100 * both >= percent * (len(x) + len(y) - both)
+
+
+def _across(percent: int, k: int | None = None):
+    """A block of one bucket: members outside its main component (side 0) against all (side 1), where components differ.
+
+    Without k it gives each outer member's likeliest partner in each component;
+    with k, for which rows carry texts, all links, confirmed on full sets. A
+    pair counts in the first bucket that both share.
+    """
+
+    def run(table: pa.Table) -> pa.Table:
+        side = table["side"].to_numpy()
+        rep, comp, n = (table[c].to_numpy() for c in ("rep", "comp", "n_shingles"))
+        regs, key = _registers(table["regs"]), table["key"][0].as_py()
+        x, y = np.flatnonzero(side == 0), np.flatnonzero(side == 1)
+        keys, right = _keys_of(regs), regs[y]
+        sets = _sets(table["body"].to_pylist(), k) if k else []
+        out: list[tuple[int, int, float]] = []
+        for i in x:
+            same = (right == regs[i]).sum(1)
+            j = y[(same >= 0.5 * REGISTERS) & (comp[y] != comp[i])]
+            j = j[100 * np.minimum(n[i], n[j]) >= percent * np.maximum(n[i], n[j])]
+            if len(j):
+                j = j[keys[i][(keys[j] == keys[i]).argmax(1)] == key]
+            if not len(j):
+                continue
+            got = likely_similarity(np.broadcast_to(regs[i], (len(j), REGISTERS)), regs[j], np.full(len(j), float(n[i])), n[j].astype(float))
+            j, got = j[got >= _least(percent)], got[got >= _least(percent)]
+            if k:
+                out += [(rep[i], rep[z], g) for z, g in zip(j, got, strict=True) if _linked(sets[i], sets[z], percent)]
+            else:
+                order = np.argsort(-got, kind="stable")
+                _, first = np.unique(comp[j[order]], return_index=True)
+                out += [(rep[i], rep[j[z]], got[z]) for z in order[first]]
+        a, b, likely = zip(*out, strict=True) if out else ((), (), ())
+        return pa.table({"key": pa.array([key] * len(a), pa.int64()), "x": pa.array(a, pa.int64()), "y": pa.array(b, pa.int64()), "likely": pa.array(likely, pa.float64())})
+
+    return run
 
 
 def _likely(percent: int):
@@ -76,10 +148,10 @@ def _likely(percent: int):
         for batch in batches:
             for i in range(0, batch.num_rows, 4096):
                 part = batch.slice(i, 4096)
-                regs = [np.frombuffer(b"".join(part.column(c).to_pylist()), np.uint16).reshape(part.num_rows, REGISTERS) for c in (2, 3)]
+                regs = [_registers(part.column(c)) for c in (2, 3)]
                 sizes = [part.column(c).to_numpy().astype(float) for c in (4, 5)]
                 got = likely_similarity(*regs, *sizes)
-                need = percent / 100 - SLACK * np.sqrt(percent / 100 * (1 - percent / 100) / REGISTERS)
+                need = _least(percent)
                 fits = 100 * np.minimum(*sizes) >= percent * np.maximum(*sizes)
                 keep = pa.array((got >= need) & fits)
                 yield pa.RecordBatch.from_arrays([part.column(0).filter(keep), part.column(1).filter(keep), pa.array(got).filter(keep)], ["a", "b", "likely"])
@@ -89,19 +161,11 @@ def _likely(percent: int):
 
 def _confirm(k: int, percent: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        open_ = zstandard.ZstdDecompressor().decompress
         for batch in batches:
             for i in range(0, batch.num_rows, 64):
                 part = batch.slice(i, 64)
-                texts = [open_(x) for c in (2, 3) for x in part.column(c).to_pylist()]
-                offs = np.append(0, np.cumsum([len(t) for t in texts]))
-                h, o, _ = shingles(Piece(0, np.frombuffer(b"".join(texts), np.uint8), offs, np.zeros(len(texts), bool)), k)
-                n, keep = part.num_rows, []
-                for j in range(n):
-                    x, y = h[o[j] : o[j + 1]], h[o[n + j] : o[n + j + 1]]
-                    both = len(np.intersect1d(x, y, assume_unique=True))
-                    keep.append(both > 0 and 100 * both >= percent * (len(x) + len(y) - both))
-                keep = pa.array(keep)
+                sets = _sets([x for c in (2, 3) for x in part.column(c).to_pylist()], k)
+                keep = pa.array([_linked(sets[j], sets[part.num_rows + j], percent) for j in range(part.num_rows)])
                 yield pa.RecordBatch.from_arrays([part.column(0).filter(keep), part.column(1).filter(keep)], ["a", "b"])
 
     return run
@@ -128,6 +192,7 @@ class _Links:
         self.bodies = written(bodies.groupBy("doc_id").agg(F.first("body").alias("body")) if self._repeats(docs) else bodies, "near-bodies")
         self.regs = classes.join(small(self.in_bucket, BROADCAST_PAIRS), "rep", "left_semi").select("rep", "regs", "n_shingles")
         self.labels: DataFrame | None = None
+        self.links: DataFrame | None = None
         self.tried: DataFrame | None = None
 
     @staticmethod
@@ -150,55 +215,63 @@ class _Links:
         both = pairs.join(side("a", 1), "a").join(side("b", 2), "b").select("a", "b", "r1", "r2", "n1", "n2")
         return written(both.mapInArrow(_likely(self.percent), "a long, b long, likely double"), "near-likely")
 
-    def confirm(self, pairs: DataFrame) -> int:
-        """Confirms pairs on full sets and merges the links; how many there were."""
-        if not pairs.take(1):
-            return 0
-        pairs = small(pairs.select("a", "b"), BROADCAST_PAIRS)
+    def confirm(self, pairs: DataFrame) -> bool:
+        """Confirms pairs on full sets and labels components anew; whether there were links."""
+        known = small(pairs.select("a", "b"), BROADCAST_PAIRS)
         body = lambda c, i: self.bodies.select(F.col("doc_id").alias(c), F.col("body").alias(f"t{i}"))
-        both = pairs.join(body("a", 1), "a").join(body("b", 2), "b").select("a", "b", "t1", "t2")
+        both = known.join(body("a", 1), "a").join(body("b", 2), "b").select("a", "b", "t1", "t2")
         links = written(both.mapInArrow(_confirm(self.k, self.percent), "a long, b long"), "near-links")
         done = pairs.select("a", "b")
-        self.tried = written(done if self.tried is None else self.tried.union(done), "near-tried")
-        if n := links.count():
-            self.labels = merge(self.labels, links)
-        return n
+        self.tried = done if self.tried is None else self.tried.union(done)
+        return self.link(links)
+
+    def link(self, links: DataFrame) -> bool:
+        """Adds confirmed links and labels components anew; whether there were any."""
+        if not links.take(1):
+            return False
+        self.links = links if self.links is None else self.links.union(links)
+        self.labels = components(self.links)
+        return True
+
+    def across(self, keys: DataFrame | None, exact: bool) -> DataFrame:
+        """Runs ``_across`` over the buckets (of ``keys``) that hold several components, in blocks of bounded size."""
+        rest = self.labelled() if keys is None else self.labelled().join(keys, "key", "left_semi")
+        tally = rest.groupBy("key", "comp").agg(F.count("*").alias("n")).groupBy("key").agg(F.count("*").alias("comps"), F.sum("n").alias("all"), F.max(F.struct("n", "comp")).alias("m"))
+        blocks = lambda n: F.ceil(n / BLOCK).cast("int")
+        main = written(tally.where("comps > 1").select("key", F.col("m.comp").alias("main"), blocks(F.col("all") - F.col("m.n")).alias("outer"), blocks(F.col("all")).alias("inner")), "near-main")
+        rest = rest.join(main, "key").join(self.regs, "rep")
+        held = ["rep", "comp", "n_shingles", "regs"]
+        if exact:
+            rest, held = rest.join(self.bodies.withColumnRenamed("doc_id", "rep"), "rep"), [*held, "body"]
+        own = lambda count: F.pmod(F.xxhash64("rep"), F.col(count)).cast("int")
+        every = lambda count: F.explode(F.sequence(F.lit(0), F.col(count) - 1))
+        outside = rest.where("comp <> main").select("key", own("outer").alias("o"), every("inner").alias("i"), F.lit(0).alias("side"), *held)
+        inside = rest.select("key", every("outer").alias("o"), own("inner").alias("i"), F.lit(1).alias("side"), *held)
+        out = outside.unionByName(inside).groupBy("key", "o", "i").applyInArrow(_across(self.percent, self.k if exact else None), "key long, x long, y long, likely double")
+        return written(out, "near-across")
 
     def run(self) -> DataFrame | None:
-        likely: DataFrame | None = None
         for turn in range(PIVOT_ROUNDS):
             members = self.labelled()
             order = F.col("rep") if turn == 0 else F.xxhash64("rep", "key", F.lit(turn))
             mixed = members.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.min(F.struct(order.alias("o"), "rep", "comp")).alias("pivot")).where("lo <> hi")
             mixed = written(mixed.select("key", F.col("pivot.rep").alias("pivot"), F.col("pivot.comp").alias("pivot_comp")), "near-pivots")
             met = members.join(mixed, "key").where("comp <> pivot_comp")
-            likely = self.sift(met.select(F.least("rep", "pivot").alias("a"), F.greatest("rep", "pivot").alias("b")).distinct())
-            # The likeliest partner of each first: most of the others then lie in one component.
-            ends = likely.select(F.col("b").alias("x"), "a", "b", "likely")
-            best = ends.groupBy("x").agg(F.max(F.struct("likely", "a", "b")).alias("m")).select("m.a", "m.b")
-            if not self.confirm(written(best.distinct(), "near-best")):
+            # Each member goes on with the pivot that it shares most buckets with.
+            ends = met.groupBy("rep", "pivot").agg(F.count("*").alias("n")).groupBy("rep").agg(F.max(F.struct("n", -F.col("pivot"), "pivot")).alias("m"))
+            likely = self.sift(ends.select(F.least("rep", "m.pivot").alias("a"), F.greatest("rep", "m.pivot").alias("b")).distinct())
+            if not self.confirm(likely):
                 break
-            self.confirm(written(self.across(likely), "near-rest"))
-        rest = self.labelled()
-        mixed = written(rest.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.max(F.struct("comp", "rep")).alias("m")).where("lo <> hi").select("key"), "near-mixed")
-        rest = written(rest.join(mixed, "key"), "near-rest")
-        tally = rest.groupBy("key", "comp").agg(F.count("*").alias("n"))
-        main = written(tally.groupBy("key").agg(F.max(F.struct("n", "comp")).alias("m")).select("key", F.col("m.comp").alias("main")), "near-main")
-        outside = rest.join(main, "key").where("comp <> main").select("key", F.col("rep").alias("x"), F.col("comp").alias("x_comp"))
-        cross = rest.join(written(outside, "near-outside"), "key").where("comp <> x_comp")
-        likely = self.sift(cross.select(F.least("rep", "x").alias("a"), F.greatest("rep", "x").alias("b")).distinct())
-        self.confirm(likely)
+        # What lies across components: first each outer member's likeliest partners, which links most; then everything, confirmed where it is found.
+        found = self.across(None, exact=False)
+        best = found.groupBy("x").agg(F.max(F.struct("likely", "y")).alias("m"))
+        best = written(best.select(F.least("x", "m.y").alias("a"), F.greatest("x", "m.y").alias("b")).distinct(), "near-best")
+        if best.take(1):
+            self.confirm(best)
+            links = self.across(found.select("key").distinct(), exact=True)
+            self.link(written(links.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct(), "near-links"))
         return self.labels
 
-    def across(self, pairs: DataFrame) -> DataFrame:
-        """Pairs that neither were confirmed nor lie in one component."""
-        out = pairs.join(self.tried, ["a", "b"], "left_anti") if self.tried is not None else pairs
-        if self.labels is None:
-            return out.select("a", "b")
-        at = lambda c, i: self.labels.select(F.col("node").alias(f"x{i}"), F.col("component").alias(f"c{i}"))  # noqa: E731, ARG005
-        out = out.join(at("a", 1), F.col("a") == F.col("x1"), "left").join(at("b", 2), F.col("b") == F.col("x2"), "left")
-        return out.where(F.coalesce("c1", "a") != F.coalesce("c2", "b")).select("a", "b")
-
 
 def near_duplicates(docs: DataFrame, k: int = 5, percent: int = PERCENT) -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id (the least id reachable by links) and kept."""
@@ -218,7 +291,10 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = PERCENT) -> Data
 
 
 def keep_one(docs: DataFrame, k: int = 5, percent: int = PERCENT) -> DataFrame:
-    """The documents of which ``near_duplicates`` keeps the row; repeated rows of a kept id stay once."""
+    """The documents of which ``near_duplicates`` keeps the row; equal rows of a kept id stay once, rows without an id all stay."""
     gone = near_duplicates(docs, k, percent).where("not kept").select("doc_id").distinct()
     gone = small(written(gone, "near-gone"), BROADCAST_PAIRS)
-    return docs.dropDuplicates(["doc_id"]).join(gone, "doc_id", "left_anti").select(*docs.columns) if _Links._repeats(docs) else docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    if _Links._repeats(docs):
+        named = docs.where("doc_id is not null").dropDuplicates(["doc_id", "text"])
+        docs = named.unionByName(docs.where("doc_id is null"))
+    return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
