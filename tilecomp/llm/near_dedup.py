@@ -235,7 +235,7 @@ class _Links:
 
     def across(self, keys: DataFrame | None, exact: bool) -> DataFrame:
         """Runs ``_across`` over the buckets (of ``keys``) that hold several components, in blocks of bounded size."""
-        rest = self.labelled() if keys is None else self.labelled().join(keys, "key", "left_semi")
+        rest = self.labelled() if keys is None else written(self.labelled().join(keys, "key", "left_semi"), "near-rest")
         tally = rest.groupBy("key", "comp").agg(F.count("*").alias("n")).groupBy("key").agg(F.count("*").alias("comps"), F.sum("n").alias("all"), F.max(F.struct("n", "comp")).alias("m"))
         blocks = lambda n: F.ceil(n / BLOCK).cast("int")
         main = written(tally.where("comps > 1").select("key", F.col("m.comp").alias("main"), blocks(F.col("all") - F.col("m.n")).alias("outer"), blocks(F.col("all")).alias("inner")), "near-main")
