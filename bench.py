@@ -19,7 +19,7 @@ from pyspark.sql import SparkSession  # noqa: E402
 
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
-SIZE, SIDE, RANK = int(os.environ.get("BENCH_SIZE", "4000")), int(os.environ.get("BENCH_SIDE", "1000")), int(os.environ.get("BENCH_RANK", "1000"))
+SIZE, SIDE, RANK = int(os.environ.get("BENCH_SIZE", "3000")), int(os.environ.get("BENCH_SIDE", "1000")), int(os.environ.get("BENCH_RANK", "300"))
 
 
 def main() -> None:
@@ -85,8 +85,8 @@ def main() -> None:
         q2 = bq.add(e.transpose().multiply(p2))
         count(p2), count(q2)
 
-    clock("factorization_step", ours)
-    clock("factorization_step_block_matrix", theirs)
+    clock("factorization_step", ours, 1)
+    clock("factorization_step_block_matrix", theirs, 1)
     ratio = lambda base, own: round(took[base] / took[own], 2)
     best = min((k for k in took if k.startswith("multiply_") and "block" not in k), key=took.get)
     out = {
