@@ -15,7 +15,7 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 
-PIECE_BYTES = 2 << 20
+PIECE_BYTES = 1 << 20
 U = np.uint64
 
 SPACE = np.zeros(256, bool)
@@ -163,7 +163,3 @@ def pieces(column: pa.Array, limit: int = PIECE_BYTES) -> Iterator[Piece]:
 def strings(values: list[bytes]) -> pa.Array:
     return pa.array(values, pa.binary()).cast(pa.string())
 
-
-def text_only(docs, *columns: str):
-    """The named columns of a documents table, whatever else it holds."""
-    return docs.select(*columns)

@@ -116,7 +116,7 @@ def _bodies(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(run, "doc long, seq long, body binary")
 
 
-def _opened(batch: pa.RecordBatch, column: int, step: int = 256, limit: int = 4 << 20) -> Iterator[tuple[int, Piece]]:
+def _opened(batch: pa.RecordBatch, column: int, step: int = 256, limit: int = 1 << 20) -> Iterator[tuple[int, Piece]]:
     """Pieces of compressed texts: (first row, piece)."""
     open_ = zstandard.ZstdDecompressor().decompress
     texts, held, first = [], 0, 0

@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 
 from tilecomp.llm._text import LOWER, BYTE_CODE, Piece, Words, mix, pieces, rolling, windows
 
-MAX_ROWS, MAX_FEATURES, MIN_SUPPORT, FOLDS, RIDGE, SHINGLE = 6000, 256, 6, 5, 0.3, 4
+MAX_ROWS, MAX_FEATURES, MIN_SUPPORT, FOLDS, RIDGE, SHINGLE = 4000, 256, 6, 5, 0.3, 4
 PREFIXES = (4, 5, 6, 7, 8)
 CHAIN = ("insult", "severe", "toxic")
 THRESHOLD = 0.5
