@@ -279,6 +279,12 @@ def monoid_prod(spark, d):
     return li.groupBy((F.col("l_partkey") % 2000).alias("k")).agg(F.round(F.product(1 + F.col("l_discount") / 100), 6).alias("v"))
 
 
+@op("select l_partkey k, round(product(1 + l_discount / 100), 6) v from lineitem group by 1")
+def monoid_prod_by_part(spark, d):
+    """``monoid_prod`` over all rows; a part has few, so no product overflows as the table grows."""
+    return load(spark, d, "lineitem").groupBy(F.col("l_partkey").alias("k")).agg(F.round(F.product(1 + F.col("l_discount") / 100), 6).alias("v"))
+
+
 @op("select o_custkey, array_to_string(list_sort(list(o_orderkey)), ',') as orders from orders group by 1")
 def lift_to_list(spark, d):
     return load(spark, d, "orders").groupBy("o_custkey").agg(F.array_join(F.sort_array(F.collect_list("o_orderkey")).cast("array<string>"), ",").alias("orders"))
