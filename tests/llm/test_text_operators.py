@@ -202,6 +202,49 @@ def test_licences_and_inheritance(spark):
     assert got[5].inherited_license is None and got[6].inherited_license is None and got[7].inherited_license == "MIT"
 
 
+APACHE_HEADER = """#!/bin/sh
+# Copyright 2021 The Example Authors
+#
+# Licensed under the Apache License, Version 2.0 (the "License");
+# you may not use this file except in compliance with the License.
+# You may obtain a copy of the License at
+#
+#     http://www.apache.org/licenses/LICENSE-2.0
+#
+# Unless required by applicable law or agreed to in writing, software
+# distributed under the License is distributed on an "AS IS" BASIS,
+# WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied.
+# See the License for the specific language governing permissions and
+# limitations under the License.
+set -e
+run_all --fast "$1"
+"""
+WRAPPED = """import os
+/* This work is licensed
+ * under the Creative Commons
+ * Attribution-NonCommercial 4.0
+ * International License. */
+x = os.getcwd()
+"""
+
+
+def test_wrapped_headers_and_licence_files_of_any_length(spark):
+    full = {n: t for n, t, whole in licenses.held_texts() if whole}
+    code = "\n".join(f"total_{k} = widget_{k}.measure(colour_{k})" for k in range(300))
+    commented = "\n".join("dnl " + x for x in full["BSD-3-Clause"].split("\n"))
+    rows = [
+        (1, "a/run.sh", APACHE_HEADER + code), (2, "b/x.c", WRAPPED + code), (3, "c/m4", "hello\n" + commented + "\n" + code),
+        (4, "d/LICENSE", "Copyright (c) 2019, Jane Example\n\n" + full["BSD-3-Clause"].replace("REGENTS", "AUTHORS")), (5, "d/e/y.txt", code),
+        (6, "f/COPYING", full["GPL-3.0"]), (7, "f/z.txt", "plain words"), (8, "g/LICENSE", full["Apache-2.0"]), (9, "h/LICENSE", "MIT\n\nCopyright (c) 2020 J. Doe\n\n" + full["MIT"]),
+        (10, "i/LICENSE", full["BSD-2-Clause"]), (11, "j/prose", "You need permission to enter.\nHis driving licence and\nthe license of the shop were lost.\n" + prose(3, 900)),
+    ]
+    got = {r.doc_id: r for r in licenses.license_scan(spark.createDataFrame(rows, "doc_id long, path string, text string")).collect()}
+    names = {1: "Apache-2.0", 2: "CC-BY-NC-4.0", 3: "BSD-3-Clause", 4: "BSD-3-Clause", 6: "GPL-3.0", 8: "Apache-2.0", 9: "MIT", 10: "BSD-2-Clause"}
+    assert {i: r.license for i, r in got.items() if r.license} == names
+    assert {i for i, r in got.items() if r.whole} == {4, 6, 8, 9, 10}
+    assert (got[5].inherited_license, got[5].inherited_from, got[7].inherited_license) == ("BSD-3-Clause", "d", "GPL-3.0")
+
+
 def test_pieces_of_sliced_and_null_arrays():
     a = pa.array(["x", None, "yé z", ""]).slice(1)
     got = [(p.row, [p.text(i) for i in range(p.n)], p.null.tolist()) for p in pieces(a)]

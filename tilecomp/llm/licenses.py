@@ -1,21 +1,25 @@
-"""License scans: sparse TF-IDF cosine of header lines and licence files to templates, then inheritance by path.
-
-Document frequencies of the templates' terms are counted over all documents.
-Each line of a text that holds a cue, and each text short enough to be a licence
-file, is a segment; its best template above the threshold is the document's own
-licence. Directories take the licence of a licence file in them, or else of
+"""License scans: sparse TF-IDF cosine of headers and licence files to templates, then inheritance by path.
+
+Templates are one-sentence notices, and the full notices and licence texts of
+``licence_texts``. Document frequencies of their terms are counted over all
+documents. Segments of a text that holds a cue are runs of adjacent lines, at
+most ``RUN_WORDS`` long, around cues, the lines from the first cue to the last,
+and the whole text, the latter two of any length; comment markers and lines
+without words don't count. The likeliest full licence text above the threshold,
+or else the likeliest notice, is the document's own licence. Directories take the licence of a licence file in them, or else of
 their first document with its own; documents without one inherit from the
 nearest directory above them that has one, by equality joins on ancestor paths.
 
 Defined results: null and empty texts have no own licence; a null path inherits
 nothing; ties between templates go to the first by name, between segments to the
-first in the text; repeated rows get a row each; extra columns are ignored.
+whole text and then to the first in the text; repeated rows get a row each; extra columns are ignored.
 """
 
 from __future__ import annotations
 
 import re
 from collections.abc import Iterator
+from importlib import resources
 
 import numpy as np
 import pyarrow as pa
@@ -38,8 +42,13 @@ TEMPLATES = {
     "MPL-2.0": ["This Source Code Form is subject to the terms of the Mozilla Public License, version 2.0."],
 }
 CUES = ("license", "licensed", "licence", "licenced", "permission", "redistribution", "copyright")
+#: Words that mark a comment where they begin a line; other markers hold no token.
+MARKERS = ("c", "dnl", "rem")
 THRESHOLD = 0.7
-FILE_WORDS = 400
+#: A run holds the longest notices and the licences that are put into headers (the longest has 230 tokens) with some words more.
+RUN_WORDS = 320
+#: Texts are read in parts of about this size, which bounds a worker's memory.
+PART_BYTES = 1 << 18
 FILE_NAME = r"(?i)(^|/)(licen[cs]e|copying|notice|unlicense)(\.[a-z]+)?$"
 
 TOKEN = np.zeros(256, bool)
@@ -66,16 +75,25 @@ def _hashes(texts: list[str]) -> list[np.ndarray]:
     return np.split(h, w.offs[1:-1])
 
 
-class Templates:
-    """Term-frequency vectors of the notices over their own vocabulary."""
+def held_texts() -> list[tuple[str, str, bool]]:
+    """(licence, text, whether it is a full licence) of each file in ``licence_texts``."""
+    files = [f for f in resources.files("tilecomp.llm").joinpath("licence_texts").iterdir() if f.name.endswith(".txt")]
+    return [(re.sub(r"(\.holder)?\.(full|notice)\.txt$", "", f.name), f.read_text("utf-8"), f.name.endswith(".full.txt")) for f in sorted(files, key=lambda f: f.name)]
+
 
-    def __init__(self, notices: dict[str, list[str]] = TEMPLATES):
-        self.names = [n for n in sorted(notices) for _ in notices[n]]
-        rows = _hashes([t for n in sorted(notices) for t in notices[n]])
-        self.terms = np.unique(np.concatenate(rows))
+class Templates:
+    """Term-frequency vectors of notices and licence texts over their own vocabulary."""
+
+    def __init__(self, notices: dict[str, list[str]] | None = None):
+        texts = [(n, t, False) for n, held in (TEMPLATES if notices is None else notices).items() for t in held]
+        texts = sorted(texts + (held_texts() if notices is None else []), key=lambda x: x[0])
+        self.names = [n for n, _, _ in texts]
+        self.full = np.array([f for _, _, f in texts])
+        rows, cues = _hashes([t for _, t, _ in texts]), np.concatenate(_hashes(list(CUES)))
+        self.terms = np.unique(np.concatenate([*rows, cues]))
         self.tf = np.stack([np.bincount(np.searchsorted(self.terms, r), minlength=len(self.terms)) for r in rows]).astype(float)
-        cues = np.concatenate(_hashes(list(CUES)))
         self.cue = np.isin(self.terms, cues)
+        self.markers = np.concatenate(_hashes(list(MARKERS)))
 
     def index(self, h: np.ndarray) -> np.ndarray:
         """The term of each hash, or -1."""
@@ -89,54 +107,79 @@ def document_frequencies(docs: DataFrame, t: Templates) -> tuple[int, np.ndarray
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         n, seen = 0, np.zeros(len(t.terms), np.int64)
         for batch in batches:
-            for p in pieces(batch.column(0)):
+            for p in pieces(batch.column(0), PART_BYTES):
                 w, h = _tokens(p)
                 at = t.index(h)
                 hit = at >= 0
                 pairs = np.unique(w.row()[hit] * len(t.terms) + at[hit])
                 seen += np.bincount(pairs % len(t.terms), minlength=len(t.terms))
                 n += p.n
-        yield pa.RecordBatch.from_arrays([pa.array(np.arange(-1, len(seen)), pa.int32()), pa.array(np.append(n, seen))], ["term", "n"])
+        held = np.flatnonzero(seen)
+        yield pa.RecordBatch.from_arrays([pa.array(np.append(-1, held), pa.int32()), pa.array(np.append(n, seen[held]))], ["term", "n"])
 
     got = {r["term"]: r["n"] for r in docs.select("text").mapInArrow(run, "term int, n long").groupBy("term").agg(F.sum("n").alias("n")).collect()}
     return got.get(-1, 0), np.array([got.get(k, 0) for k in range(len(t.terms))], float)
 
 
+def _cosines(h: np.ndarray, at: np.ndarray, ends: np.ndarray, unit: np.ndarray, idf: np.ndarray, rare: float) -> np.ndarray:
+    """Cosine to each template of the tokens before each of ``ends``, which ascend."""
+    _, first, local = np.unique(h, return_index=True, return_inverse=True)
+    term = at[first]
+    weight = np.where(term >= 0, idf[term], rare)
+    counts = np.zeros((len(ends), len(term)))
+    np.add.at(counts, (np.searchsorted(ends, np.arange(len(h)), "right"), local), 1)
+    x = counts.cumsum(0) * weight
+    norm = np.sqrt((x**2).sum(1, keepdims=True))
+    return x[:, term >= 0] @ unit[:, term[term >= 0]].T / norm
+
+
 def best_segment(p: Piece, t: Templates, idf: np.ndarray, rare: float, threshold: float) -> list[tuple[str | None, float, bool]]:
-    """By text: (licence, cosine, whether the whole text is the licence)."""
+    """By text: (licence, cosine, whether the whole text reaches the threshold for it too)."""
     unit = t.tf * idf
     unit /= np.linalg.norm(unit, axis=1, keepdims=True)
     w, h = _tokens(p)
     at = t.index(h)
     out: list[tuple[str | None, float, bool]] = [(None, 0.0, False)] * p.n
-    cue = np.flatnonzero(np.where(at >= 0, t.cue[at], False))
-    if not len(cue):
-        return out
-    row = w.row()
+    cue = np.where(at >= 0, t.cue[at], False)
     breaks = np.flatnonzero(p.buf == 10)
-    segments: dict[tuple[int, int, int], None] = {}
-    for c in cue.tolist():
-        i, s = int(row[c]), int(w.start[c])
-        k = int(np.searchsorted(breaks, s))
-        a = max(int(p.offs[i]), int(breaks[k - 1]) + 1 if k else 0)
-        b = min(int(p.offs[i + 1]), int(breaks[k]) if k < len(breaks) else len(p.buf))
-        segments[i, a, b] = None
-        if w.offs[i + 1] - w.offs[i] <= FILE_WORDS:
-            segments[i, int(p.offs[i]), int(p.offs[i + 1])] = None
-    for i, a, b in sorted(segments):
-        lo, hi = int(np.searchsorted(w.start, a)), int(np.searchsorted(w.start, b))
-        terms = at[lo:hi]
-        known = np.bincount(terms[terms >= 0], minlength=len(t.terms)) * idf
-        _, other = np.unique(h[lo:hi][terms < 0], return_counts=True)
-        norm = np.sqrt((known**2).sum() + ((other * rare) ** 2).sum())
-        cos = unit @ known / norm if norm else np.zeros(len(unit))
-        k = int(np.argmax(cos))
-        if cos[k] >= threshold and cos[k] > out[i][1] + 1e-12:
-            out[i] = (t.names[k], float(cos[k]), a == p.offs[i] and b == p.offs[i + 1])
+    for i in np.unique(w.row()[cue]).tolist():
+        lo, hi = int(w.offs[i]), int(w.offs[i + 1])
+        line = np.searchsorted(breaks, w.start[lo:hi])
+        begins = np.append(True, line[1:] != line[:-1])
+        use = ~(begins & np.isin(h[lo:hi], t.markers))
+        line, hs, terms = line[use], h[lo:hi][use], at[lo:hi][use]
+        starts = np.flatnonzero(np.append(True, line[1:] != line[:-1]))
+        ends = np.append(starts[1:], len(hs))
+        n, cues = len(hs), np.flatnonzero(cue[lo:hi][use])
+        best: dict[bool, tuple[str | None, float]] = {}
+
+        def offer(a: int, stops: np.ndarray) -> np.ndarray:
+            got = _cosines(hs[a : stops[-1]], terms[a : stops[-1]], stops - a, unit, idf, rare)
+            for full in (True, False):
+                held = np.where(t.full == full, got, -1.0)
+                e, k = np.unravel_index(int(np.argmax(held)), held.shape)
+                if held[e, k] >= threshold and held[e, k] > best.get(full, out[i])[1] + 1e-12:
+                    best[full] = (t.names[k], float(held[e, k]))
+            return got
+
+        whole = {t.names[k] for k in np.flatnonzero(offer(0, np.array([n]))[0] >= threshold)}
+        at_line = np.searchsorted(starts, cues, "right") - 1
+        offer(int(starts[at_line[0]]), ends[at_line[-1:]])
+        for a in starts.tolist():
+            c = int(np.searchsorted(cues, a))
+            if c == len(cues):
+                break
+            stop = ends[at_line[c]]  # a run ends with the line of its first cue or later
+            if a < starts[at_line[c]] and stop - a > RUN_WORDS:
+                continue
+            offer(a, ends[at_line[c] : max(at_line[c] + 1, int(np.searchsorted(ends, a + RUN_WORDS, "right")))])
+        if best:
+            name, score = best.get(True) or best[False]
+            out[i] = (name, score, name in whole)
     return out
 
 
-def own_licenses(docs: DataFrame, threshold: float = THRESHOLD, notices: dict[str, list[str]] = TEMPLATES) -> DataFrame:
+def own_licenses(docs: DataFrame, threshold: float = THRESHOLD, notices: dict[str, list[str]] | None = None) -> DataFrame:
     """(doc_id, path, license, score, whole) of each document of (doc_id, path, text)."""
     t = Templates(notices)
     n, df = document_frequencies(docs, t)
@@ -144,7 +187,7 @@ def own_licenses(docs: DataFrame, threshold: float = THRESHOLD, notices: dict[st
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for p in pieces(batch.column(2)):
+            for p in pieces(batch.column(2), PART_BYTES):
                 got = best_segment(p, t, idf, rare, threshold)
                 yield pa.RecordBatch.from_arrays(
                     [batch.column(0).slice(p.row, p.n), batch.column(1).slice(p.row, p.n), pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got]), pa.array([g[2] for g in got])],
