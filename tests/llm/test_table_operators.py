@@ -5,6 +5,7 @@ import hashlib
 import random
 import zlib
 from collections import defaultdict
+from math import comb
 
 import numpy as np
 import pytest
@@ -80,6 +81,17 @@ def test_sketch_merges_and_estimates():
     assert abs(got[0] - 1500 / 2500) < 0.1
 
 
+def test_bands_and_likelihood_together_miss_few_pairs_at_the_threshold():
+    n = near_dedup.REGISTERS
+    differ = np.tri(n, n, 0, int)[:, ::-1]  # row i: i + 1 registers differ, half of them each way
+    differ[:, 1::2] *= -1
+    got = likely_similarity(differ, np.zeros((n, n), int), np.full(n, 500.0), np.full(n, 500.0))
+    passed = int((got >= near_dedup._least(80)).sum())  # so many registers may differ
+    cut = sum(comb(n, s) * 0.8**s * 0.2 ** (n - s) for s in range(n - passed))
+    bands = (1 - 0.8**near_dedup.BAND) ** near_dedup.BANDS
+    assert cut < 2e-6 and cut + bands < 1.4e-5
+
+
 def test_components_of_chains(spark):
     links = spark.createDataFrame([(i, i + 1) for i in range(1, 40)] + [(50, 60), (60, 70)], "a long, b long")
     labels = {r.node: r.component for r in components(links).collect()}

@@ -13,7 +13,9 @@
    leave a block, each from the first bucket that both share.
 
 With 48 bands of 7 registers a pair at similarity 0.8 shares no bucket with a
-probability of about 0.00001.
+probability of about 0.000012. One of equally large sets falls below the cut on
+the likely similarity with about 0.0000013, so at most 0.000014 are missed by
+either.
 
 Defined results: null and empty texts, and texts without words, have no set and
 are linked with nothing; repeated rows are equal sets (and get a row each);
@@ -41,7 +43,7 @@ BAND = 7
 BANDS = REGISTERS // BAND
 PIVOT_ROUNDS = 2
 #: Standard errors of the likely similarity by which a pair may fall short before it is dropped.
-SLACK = 4.0
+SLACK = 5.0
 BROADCAST_PAIRS = 20_000
 #: Members of a bucket in a block, on average.
 BLOCK = 1024
