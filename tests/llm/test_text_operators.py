@@ -202,6 +202,14 @@ def test_licences_and_inheritance(spark):
     assert got[5].inherited_license is None and got[6].inherited_license is None and got[7].inherited_license == "MIT"
 
 
+def test_toxicity_fits_on_6000_labelled_documents(spark, monkeypatch):
+    used = []
+    monkeypatch.setattr(toxicity, "fit_chain", lambda ids, *rest: used.append(len(ids)))
+    docs = spark.range(6500).selectExpr("id doc_id", "concat('word ', id) text")
+    toxicity.train(docs, spark.range(6500).selectExpr("id doc_id", "cast(id % 2 as int) toxic"))
+    assert used == [6000]
+
+
 APACHE_HEADER = """#!/bin/sh
 # Copyright 2021 The Example Authors
 #
