@@ -173,6 +173,17 @@ def test_salvage_recovers_after_damage():
     assert list(warc.salvage(b"")) == []
 
 
+def test_salvage_reads_members_of_several_records():
+    records = [warc.build(i, f"http://e/{i}", f"payload {i} ".encode() * 50) for i in range(5)]
+    ids = lambda data: [int(x.headers["x-page-id"]) if isinstance(x, warc.Record) else (x.offset, x.length) for x in warc.salvage(data)]
+    assert ids(warc.member(b"".join(records))) == [0, 1, 2, 3, 4]
+    bad = records[2].replace(b"payload 2", b"payload X", 1)
+    first = warc.member(records[0])
+    assert ids(first + warc.member(records[1] + bad + records[3]) + warc.member(records[4])) == [0, 1, (len(first), len(bad)), 3, 4]
+    assert ids(warc.member(records[0] + b"tail")) == [0, (0, 4)]
+    assert ids(first + warc.member(bad + b"tail") + warc.member(records[4]))[::2] == [0, 4]
+
+
 def brute(vectors, queries, k):
     out = {}
     for q, x in queries:

@@ -144,19 +144,45 @@ def _next(data: bytes, start: int) -> int:
         at = found + 1
 
 
+def _records(text: bytes, offset: int) -> list[Record | Gap]:
+    """Records and gaps of an inflated member, which all get its offset; a ValueError if no record is valid."""
+    out: list[Record | Gap] = []
+    at, bad = 0, None
+    while at < len(text):
+        try:
+            headers, block, end = _parse(text, at)
+        except ValueError as e:
+            bad = bad or (at, str(e))
+            at = text.find(b"WARC/1.", at + 1)
+            at = len(text) if at < 0 else at
+            continue
+        if bad:
+            out.append(Gap(offset, at - bad[0], bad[1]))
+            bad = None
+        out.append(Record(offset, headers, block))
+        at = end
+    if bad:
+        out.append(Gap(offset, len(text) - bad[0], bad[1]))
+    if not any(isinstance(x, Record) for x in out):
+        raise ValueError(bad[1] if bad else "empty member")
+    return out
+
+
 def salvage(data: bytes) -> Iterator[Record | Gap]:
-    """Records of an archive in order, and a gap for each run of bytes that no valid record covers."""
+    """Records of an archive in order, and a gap for each run of bytes that no valid record covers.
+
+    A member may hold several records. Gaps among them count inflated bytes.
+    """
     at, view = 0, memoryview(data)
     bad: tuple[int, str] | None = None
     while at < len(data):
         try:
             if data.startswith(MAGIC, at):
                 text, stop = _inflate(view, at)
-                headers, block, end = _parse(text)
-                if end != len(text):
-                    raise ValueError("bytes after the record")
+                got = _records(text, at)
             else:
                 headers, block, stop = _parse(data, at)
+                got = [Record(at, headers, block)]
         except (ValueError, zlib.error) as e:
             bad = bad or (at, str(e))
             at = _next(data, at + 1)
@@ -164,7 +190,7 @@ def salvage(data: bytes) -> Iterator[Record | Gap]:
         if bad:
             yield Gap(bad[0], at - bad[0], bad[1])
             bad = None
-        yield Record(at, headers, block)
+        yield from got
         at = stop
     if bad:
         yield Gap(bad[0], len(data) - bad[0], bad[1])
