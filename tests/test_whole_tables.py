@@ -1,6 +1,7 @@
 """Registered queries that read whole tables, against their SQL in DuckDB."""
 
 import duckdb
+import pytest
 
 from tilecomp.relops.queries import ORACLE_SQL, QUERIES
 
@@ -16,3 +17,9 @@ def test_product_over_all_parts(spark, sf):
     got = sorted(tuple(r) for r in QUERIES["monoid_prod_by_part"](spark, sf).collect())
     assert got == sorted(oracle(sf, "monoid_prod_by_part", "lineitem"))
     assert len(got) == spark.read.parquet(f"{sf}/lineitem.parquet").select("l_partkey").distinct().count() > 50
+
+
+@pytest.mark.parametrize("name", ["union", "union_all", "intersect", "intersect_all", "except", "except_all"])
+def test_sets_of_whole_tables(spark, sf, name):
+    got = sorted(tuple(r) for r in QUERIES[f"set_{name}_keys"](spark, sf).collect())
+    assert got == sorted(oracle(sf, f"set_{name}_keys", "lineitem", "orders")) != []

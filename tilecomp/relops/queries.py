@@ -416,6 +416,27 @@ def set_union(spark, d):
     return _sets("union")(spark, d).distinct()
 
 
+def _key_sets(method: str):
+    """Set queries over whole tables, whose keys differ by themselves and repeat."""
+
+    def run(spark, d):
+        x = load(spark, d, "lineitem").select(F.col("l_partkey").alias("k"))
+        y = load(spark, d, "orders").select(F.col("o_custkey").alias("k"))
+        return getattr(x, method)(y)
+
+    return run
+
+
+for _name, _method, _sql in (("union_all", "unionAll", "union all"), ("intersect", "intersect", "intersect"), ("intersect_all", "intersectAll", "intersect all"), ("except", "subtract", "except"), ("except_all", "exceptAll", "except all")):
+    QUERIES[f"set_{_name}_keys"] = _key_sets(_method)
+    ORACLE_SQL[f"set_{_name}_keys"] = f"select l_partkey k from lineitem {_sql} select o_custkey from orders"
+
+
+@op("select l_partkey k from lineitem union select o_custkey from orders")
+def set_union_keys(spark, d):
+    return _key_sets("union")(spark, d).distinct()
+
+
 # functions
 
 
