@@ -71,6 +71,31 @@ def test_near_duplicates_of_repeated_rows_and_missing_ids(spark):
     assert near_dedup.near_duplicates(docs(spark, []), 2).count() == 0
 
 
+def test_texts_that_share_an_id_are_judged_apart(spark):
+    one, two, three = (" ".join(words(x, 60, 5000)) for x in (1, 2, 3))
+    rows = [(1, one, "s"), (4, one, "s"), (4, two, "s"), (4, two + " more", "s"), (4, three, "s"), (9, three, "s"), (4, three, "s"), (4, "", "s"), (4, None, "s"), (None, one, "s")]
+    got = near_dedup.near_duplicates(docs(spark, rows), 5).collect()
+    assert sorted((str(x.doc_id), str(x.component_id)) for x in got) == sorted([("1", "1"), ("4", "1"), *[("4", "4")] * 6, ("9", "4"), ("None", "None")])
+    kept = near_dedup.keep_one(docs(spark, rows), 5).collect()
+    assert sorted((str(x.doc_id), str(x.text)) for x in kept if x.text not in (two, two + " more")) == sorted([("1", one), ("4", three), ("4", ""), ("4", "None"), ("None", one)])
+    assert len([x for x in kept if x.text in (two, two + " more")]) == 1
+
+
+def test_links_across_components_of_one_bucket_are_found(spark, monkeypatch):
+    """Families whose members are likely links of each other but mostly aren't: pivots fail, blocks decide."""
+    monkeypatch.setattr(near_dedup, "BLOCK", 8)
+    monkeypatch.setattr(near_dedup, "HELD_SHINGLES", 100)
+    r, rows = random.Random(5), []
+    base = words(50, 150, 5000)
+    for _ in range(60):
+        w = list(base)
+        for i in r.sample(range(len(w)), r.randint(6, 9)):
+            w[i] = f"new{r.random()}"
+        rows.append((len(rows), " ".join(w), "s"))
+    got = {x.doc_id: (x.n_shingles, x.component_id) for x in near_dedup.near_duplicates(docs(spark, rows), 2).collect()}
+    assert got == expected_components(rows, 2) and 1 < len({c for _, c in got.values()}) < 60
+
+
 def test_sketch_merges_and_estimates():
     r = np.random.default_rng(0)
     h = r.integers(0, 1 << 64, 3000, dtype=np.uint64)

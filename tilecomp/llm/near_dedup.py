@@ -1,16 +1,19 @@
 """Near-duplicates by SetSketch registers: bands propose, a joint likelihood sifts, full sets decide.
 
 1. One pass makes each text's registers, its number of distinct shingles and an
-   identity of its set. Equal sets form classes; a class goes on as its least id.
+   identity of its set. Equal sets form classes; each class goes on as one node.
 2. Bands of registers are bucket keys. In each bucket only one member, the
    pivot, is paired with the others, never all with all.
 3. Pairs whose likely similarity (from both sketches jointly) is far below the
    threshold go; the others are confirmed on the full sets of both texts.
 4. Confirmed links are merged into components. Buckets that still hold several
-   components get other pivots. In what then remains, the members outside a
-   bucket's main component are compared with all its members by their sketches,
-   block by block, so that no link between components is lost; only likely pairs
-   leave a block, each from the first bucket that both share.
+   components get another pivot, met by one member of each component.
+5. In what then remains, members outside a bucket's main component are compared
+   with that component once, however many buckets they share with it, and with
+   each other bucket by bucket: block by block, by sketches. A block gives a
+   member's likeliest partner in each component. Where that one fails on full
+   sets, the member meets the whole component again, on full sets, until one
+   link is found. So no link between components is lost.
 
 With 48 bands of 7 registers a pair at similarity 0.8 shares no bucket with a
 probability of about 0.000012. One of equally large sets falls below the cut on
@@ -19,8 +22,9 @@ either.
 
 Defined results: null and empty texts, and texts without words, have no set and
 are linked with nothing; repeated rows are equal sets (and get a row each);
-rows without an id form no links and have no component; extra columns are
-ignored; an empty table gives an empty result.
+different texts of one id are documents of their own that share the id; rows
+without an id form no links and have no component; extra columns are ignored;
+an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -41,12 +45,14 @@ from tilecomp.llm.sketch import REGISTERS, identity, likely_similarity, register
 PERCENT = 80
 BAND = 7
 BANDS = REGISTERS // BAND
-PIVOT_ROUNDS = 2
 #: Standard errors of the likely similarity by which a pair may fall short before it is dropped.
 SLACK = 5.0
 BROADCAST_PAIRS = 20_000
-#: Members of a bucket in a block, on average.
+#: Members of a component or bucket in a block, on average.
 BLOCK = 1024
+#: Shingles of sets that a block keeps at hand.
+HELD_SHINGLES = 2_000_000
+IDENTITY = ["id_a", "id_b", "n_shingles"]
 
 
 def sketches(docs: DataFrame, k: int) -> DataFrame:
@@ -81,9 +87,9 @@ def _registers(column: pa.Array) -> np.ndarray:
 
 def _band_keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        for i in range(0, batch.num_rows, 8192):
-            part = batch.slice(i, 8192)
-            yield pa.RecordBatch.from_arrays([pa.array(_keys_of(_registers(part.column(1))).reshape(-1)), pa.array(np.repeat(part.column(0).to_numpy(), BANDS))], ["key", "rep"])
+        for i in range(0, batch.num_rows, 2048):
+            part = batch.slice(i, 2048)
+            yield pa.RecordBatch.from_arrays([pa.array(_keys_of(_registers(part.column(1))).reshape(-1)), pa.array(np.repeat(part.column(0).to_numpy(), BANDS))], ["key", "node"])
 
 
 def _least(percent: int) -> float:
@@ -92,14 +98,12 @@ def _least(percent: int) -> float:
 
 
 def _sets(bodies: list[bytes], k: int) -> list[np.ndarray]:
-    """Shingle sets of compressed texts, a few at a time."""
-    open_, out = zstandard.ZstdDecompressor().decompress, []
-    for i in range(0, len(bodies), 64):
-        texts = [open_(x) for x in bodies[i : i + 64]]
-        offs = np.append(0, np.cumsum([len(t) for t in texts]))
-        h, o, _ = shingles(Piece(0, np.frombuffer(b"".join(texts), np.uint8), offs, np.zeros(len(texts), bool)), k)
-        out += np.split(h, o[1:-1])
-    return out
+    """Shingle sets of compressed texts."""
+    open_ = zstandard.ZstdDecompressor().decompress
+    texts = [open_(x) for x in bodies]
+    offs = np.append(0, np.cumsum([len(t) for t in texts]))
+    h, o, _ = shingles(Piece(0, np.frombuffer(b"".join(texts), np.uint8), offs, np.zeros(len(texts), bool)), k)
+    return np.split(h, o[1:-1])
 
 
 def _linked(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
@@ -107,40 +111,65 @@ def _linked(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
     return both > 0 and 100 * both >= percent * (len(x) + len(y) - both)
 
 
-def _across(percent: int, k: int | None = None):
-    """A block of one bucket: members outside its main component (side 0) against all (side 1), where components differ.
+def _partners(table: pa.Table, percent: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """For each row of side 0: the rows of side 1 in other components that are likely links, and how likely, likeliest first."""
+    side, comp, n = (table[c].to_numpy() for c in ("side", "comp", "n_shingles"))
+    regs = _registers(table["regs"])
+    x, y = np.flatnonzero(side == 0), np.flatnonzero(side == 1)
+    y = y[np.argsort(n[y], kind="stable")]
+    right, sizes = regs[y], n[y]
+    for i in x:
+        lo, hi = np.searchsorted(100 * sizes, percent * n[i]), np.searchsorted(percent * sizes, 100 * n[i], "right")
+        near = np.flatnonzero((right[lo:hi] == regs[i]).sum(1) >= 0.5 * REGISTERS) + lo
+        j = y[near]
+        j = j[comp[j] != comp[i]]
+        if not len(j):
+            continue
+        got = likely_similarity(np.broadcast_to(regs[i], (len(j), REGISTERS)), regs[j], np.full(len(j), float(n[i])), n[j].astype(float))
+        order = np.argsort(-got, kind="stable")
+        order = order[got[order] >= _least(percent)]
+        if len(order):
+            yield i, j[order], got[order]
+
+
+def _likeliest(percent: int):
+    """A block: each row's likeliest partner in each other component."""
 
-    Without k it gives each outer member's likeliest partner in each component;
-    with k, for which rows carry texts, all links, confirmed on full sets. A
-    pair counts in the first bucket that both share.
-    """
+    def run(table: pa.Table) -> pa.Table:
+        node, comp = table["node"].to_numpy(), table["comp"].to_numpy()
+        out: list[tuple[int, int, int, float]] = []
+        for i, j, got in _partners(table, percent):
+            _, first = np.unique(comp[j], return_index=True)
+            out += [(node[i], node[j[z]], comp[j[z]], got[z]) for z in first]
+        return pa.table({c: pa.array([r[k] for r in out], t) for k, (c, t) in enumerate((("x", pa.int64()), ("y", pa.int64()), ("comp", pa.int64()), ("likely", pa.float64())))})
+
+    return run
+
+
+def _first_links(k: int, percent: int):
+    """A block with texts: a confirmed link of each row to the component, if it has one."""
 
     def run(table: pa.Table) -> pa.Table:
-        side = table["side"].to_numpy()
-        rep, comp, n = (table[c].to_numpy() for c in ("rep", "comp", "n_shingles"))
-        regs, key = _registers(table["regs"]), table["key"][0].as_py()
-        x, y = np.flatnonzero(side == 0), np.flatnonzero(side == 1)
-        keys, right = _keys_of(regs), regs[y]
-        sets = _sets(table["body"].to_pylist(), k) if k else []
-        out: list[tuple[int, int, float]] = []
-        for i in x:
-            same = (right == regs[i]).sum(1)
-            j = y[(same >= 0.5 * REGISTERS) & (comp[y] != comp[i])]
-            j = j[100 * np.minimum(n[i], n[j]) >= percent * np.maximum(n[i], n[j])]
-            if len(j):
-                j = j[keys[i][(keys[j] == keys[i]).argmax(1)] == key]
-            if not len(j):
-                continue
-            got = likely_similarity(np.broadcast_to(regs[i], (len(j), REGISTERS)), regs[j], np.full(len(j), float(n[i])), n[j].astype(float))
-            j, got = j[got >= _least(percent)], got[got >= _least(percent)]
-            if k:
-                out += [(rep[i], rep[z], g) for z, g in zip(j, got, strict=True) if _linked(sets[i], sets[z], percent)]
-            else:
-                order = np.argsort(-got, kind="stable")
-                _, first = np.unique(comp[j[order]], return_index=True)
-                out += [(rep[i], rep[j[z]], got[z]) for z in order[first]]
-        a, b, likely = zip(*out, strict=True) if out else ((), (), ())
-        return pa.table({"key": pa.array([key] * len(a), pa.int64()), "x": pa.array(a, pa.int64()), "y": pa.array(b, pa.int64()), "likely": pa.array(likely, pa.float64())})
+        node, body, held, size = table["node"].to_numpy(), table["body"], {}, 0
+
+        def own(i: int) -> np.ndarray:
+            nonlocal size
+            if i not in held:
+                if size > HELD_SHINGLES:
+                    held.clear()
+                    size = 0
+                held[i] = _sets([body[i].as_py()], k)[0]
+                size += len(held[i])
+            return held[i]
+
+        out: list[tuple[int, int]] = []
+        for i, j, _ in _partners(table, percent):
+            mine = own(int(i))
+            for z in j:
+                if _linked(mine, own(int(z)), percent):
+                    out.append((node[i], node[z]))
+                    break
+        return pa.table({"a": pa.array([min(r) for r in out], pa.int64()), "b": pa.array([max(r) for r in out], pa.int64())})
 
     return run
 
@@ -148,15 +177,13 @@ def _across(percent: int, k: int | None = None):
 def _likely(percent: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for i in range(0, batch.num_rows, 4096):
-                part = batch.slice(i, 4096)
+            for i in range(0, batch.num_rows, 2048):
+                part = batch.slice(i, 2048)
                 regs = [_registers(part.column(c)) for c in (2, 3)]
                 sizes = [part.column(c).to_numpy().astype(float) for c in (4, 5)]
-                got = likely_similarity(*regs, *sizes)
-                need = _least(percent)
                 fits = 100 * np.minimum(*sizes) >= percent * np.maximum(*sizes)
-                keep = pa.array((got >= need) & fits)
-                yield pa.RecordBatch.from_arrays([part.column(0).filter(keep), part.column(1).filter(keep), pa.array(got).filter(keep)], ["a", "b", "likely"])
+                keep = pa.array((likely_similarity(*regs, *sizes) >= _least(percent)) & fits)
+                yield pa.RecordBatch.from_arrays([part.column(0).filter(keep), part.column(1).filter(keep)], ["a", "b"])
 
     return run
 
@@ -173,130 +200,189 @@ def _confirm(k: int, percent: int):
     return run
 
 
-def _compressed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    pack = zstandard.ZstdCompressor(level=1).compress
-    for batch in batches:
-        for p in pieces(batch.column(1)):
-            yield pa.RecordBatch.from_arrays([batch.column(0).slice(p.row, p.n), pa.array([pack(p.text(i)) for i in range(p.n)], pa.binary())], ["doc_id", "body"])
+def _compressed(k: int | None):
+    """(doc_id, body), with the identity of the set before the body if k is given."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        pack = zstandard.ZstdCompressor(level=1).compress
+        for batch in batches:
+            for p in pieces(batch.column(1)):
+                cols = [batch.column(0).slice(p.row, p.n)]
+                if k:
+                    h, offs, _ = shingles(p, k)
+                    cols += [pa.array(x) for x in (*identity(h, offs), np.diff(offs).astype(np.int64))]
+                yield pa.RecordBatch.from_arrays([*cols, pa.array([pack(p.text(i)) for i in range(p.n)], pa.binary())], ["doc_id", *IDENTITY * bool(k), "body"])
+
+    return run
+
+
+def _ends(pairs: DataFrame, side: DataFrame, columns: dict[str, str]) -> DataFrame:
+    """``pairs`` (a, b) with the named columns of ``side`` (node, ...) for both ends."""
+    out = pairs
+    for end in "ab":
+        out = out.join(side.select(F.col("node").alias(end), *(F.col(c).alias(f"{v}_{end}") for c, v in columns.items())), end)
+    return out.select(*pairs.columns, *(f"{v}_{end}" for v in columns.values() for end in "ab"))
 
 
 class _Links:
-    """Finds and confirms links among class representatives."""
+    """Finds and confirms links among classes; ``labels`` (node, comp) holds what is linked so far."""
 
-    def __init__(self, docs: DataFrame, classes: DataFrame, k: int, percent: int):
-        self.k, self.percent, self.classes = k, percent, classes
-        keys = classes.where("n_shingles > 0").select("rep", "regs").mapInArrow(_band_keys, "key long, rep long")
-        shared = written(keys.groupBy("key").agg(F.count("*").alias("n")).where("n > 1").select("key"), "near-keys")
+    def __init__(self, docs: DataFrame, classes: DataFrame, repeats: bool, k: int, percent: int):
+        self.k, self.percent = k, percent
+        keys = classes.select("node", "regs").mapInArrow(_band_keys, "key long, node long")
+        shared = written(keys.groupBy("key").agg(F.min("node").alias("pivot"), F.max("node").alias("hi")).where("pivot < hi").select("key", "pivot"), "near-keys")
         self.members = written(keys.join(shared, "key"), "near-buckets")
-        self.in_bucket = written(self.members.select("rep").distinct(), "near-members")
-        held = docs.where("doc_id is not null").select("doc_id", "text").mapInArrow(_compressed, "doc_id long, body binary")
-        bodies = held.join(small(self.in_bucket, BROADCAST_PAIRS), F.col("doc_id") == F.col("rep"), "left_semi")
-        self.bodies = written(bodies.groupBy("doc_id").agg(F.first("body").alias("body")) if self._repeats(docs) else bodies, "near-bodies")
-        self.regs = classes.join(small(self.in_bucket, BROADCAST_PAIRS), "rep", "left_semi").select("rep", "regs", "n_shingles")
-        self.labels: DataFrame | None = None
-        self.links: DataFrame | None = None
-        self.tried: DataFrame | None = None
-
-    @staticmethod
-    def _repeats(docs: DataFrame) -> bool:
-        return bool(docs.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").take(1))
-
-    def labelled(self) -> DataFrame:
-        """(key, rep, comp) of buckets' members."""
-        if self.labels is None:
-            return self.members.withColumn("comp", F.col("rep"))
-        at = self.labels.select(F.col("node").alias("rep"), "component")
-        return self.members.join(at, "rep", "left").select("key", "rep", F.coalesce("component", "rep").alias("comp"))
+        inside = small(written(self.members.select("node").distinct(), "near-members"), BROADCAST_PAIRS)
+        self.held = written(classes.join(inside, "node", "left_semi").select("node", "rep", *IDENTITY, "regs"), "near-held")
+        self.labels = self.held.select("node", F.col("node").alias("comp"))
+        self.bodies = written(self._bodies(docs, repeats), "near-bodies")
+
+    def _bodies(self, docs: DataFrame, repeats: bool) -> DataFrame:
+        """(node, body) of every node in a bucket."""
+        texts = docs.where("doc_id is not null").select("doc_id", "text")
+        want = small(self.held.select("node", F.col("rep").alias("doc_id"), *IDENTITY), BROADCAST_PAIRS)
+        if not repeats:
+            return texts.mapInArrow(_compressed(None), "doc_id long, body binary").join(want, "doc_id").select("node", "body")
+        texts = texts.mapInArrow(_compressed(self.k), "doc_id long, id_a long, id_b long, n_shingles long, body binary")
+        return texts.join(want, ["doc_id", *IDENTITY]).groupBy("node").agg(F.min("body").alias("body"))
 
     def sift(self, pairs: DataFrame) -> DataFrame:
-        """New pairs that are likely links, with their likely similarity."""
-        if self.tried is not None:
-            pairs = pairs.join(self.tried, ["a", "b"], "left_anti")
+        """The pairs that are likely links."""
         pairs = small(written(pairs, "near-pairs"), BROADCAST_PAIRS)
-        side = lambda c, i: self.regs.select(F.col("rep").alias(c), F.col("regs").alias(f"r{i}"), F.col("n_shingles").alias(f"n{i}"))
-        both = pairs.join(side("a", 1), "a").join(side("b", 2), "b").select("a", "b", "r1", "r2", "n1", "n2")
-        return written(both.mapInArrow(_likely(self.percent), "a long, b long, likely double"), "near-likely")
-
-    def confirm(self, pairs: DataFrame) -> bool:
-        """Confirms pairs on full sets and labels components anew; whether there were links."""
-        known = small(pairs.select("a", "b"), BROADCAST_PAIRS)
-        body = lambda c, i: self.bodies.select(F.col("doc_id").alias(c), F.col("body").alias(f"t{i}"))
-        both = known.join(body("a", 1), "a").join(body("b", 2), "b").select("a", "b", "t1", "t2")
-        links = written(both.mapInArrow(_confirm(self.k, self.percent), "a long, b long"), "near-links")
-        done = pairs.select("a", "b")
-        self.tried = done if self.tried is None else self.tried.union(done)
-        return self.link(links)
-
-    def link(self, links: DataFrame) -> bool:
-        """Adds confirmed links and labels components anew; whether there were any."""
-        if not links.take(1):
-            return False
-        self.links = links if self.links is None else self.links.union(links)
-        self.labels = components(self.links)
-        return True
-
-    def across(self, keys: DataFrame | None, exact: bool) -> DataFrame:
-        """Runs ``_across`` over the buckets (of ``keys``) that hold several components, in blocks of bounded size."""
-        rest = self.labelled() if keys is None else written(self.labelled().join(keys, "key", "left_semi"), "near-rest")
-        tally = rest.groupBy("key", "comp").agg(F.count("*").alias("n")).groupBy("key").agg(F.count("*").alias("comps"), F.sum("n").alias("all"), F.max(F.struct("n", "comp")).alias("m"))
-        blocks = lambda n: F.ceil(n / BLOCK).cast("int")
-        main = written(tally.where("comps > 1").select("key", F.col("m.comp").alias("main"), blocks(F.col("all") - F.col("m.n")).alias("outer"), blocks(F.col("all")).alias("inner")), "near-main")
-        rest = rest.join(main, "key").join(self.regs, "rep")
-        held = ["rep", "comp", "n_shingles", "regs"]
-        if exact:
-            rest, held = rest.join(self.bodies.withColumnRenamed("doc_id", "rep"), "rep"), [*held, "body"]
-        own = lambda count: F.pmod(F.xxhash64("rep"), F.col(count)).cast("int")
-        every = lambda count: F.explode(F.sequence(F.lit(0), F.col(count) - 1))
-        outside = rest.where("comp <> main").select("key", own("outer").alias("o"), every("inner").alias("i"), F.lit(0).alias("side"), *held)
-        inside = rest.select("key", every("outer").alias("o"), own("inner").alias("i"), F.lit(1).alias("side"), *held)
-        out = outside.unionByName(inside).groupBy("key", "o", "i").applyInArrow(_across(self.percent, self.k if exact else None), "key long, x long, y long, likely double")
-        return written(out, "near-across")
-
-    def run(self) -> DataFrame | None:
-        for turn in range(PIVOT_ROUNDS):
-            members = self.labelled()
-            order = F.col("rep") if turn == 0 else F.xxhash64("rep", "key", F.lit(turn))
-            mixed = members.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.min(F.struct(order.alias("o"), "rep", "comp")).alias("pivot")).where("lo <> hi")
-            mixed = written(mixed.select("key", F.col("pivot.rep").alias("pivot"), F.col("pivot.comp").alias("pivot_comp")), "near-pivots")
-            met = members.join(mixed, "key").where("comp <> pivot_comp")
-            # Each member goes on with the pivot that it shares most buckets with.
-            ends = met.groupBy("rep", "pivot").agg(F.count("*").alias("n")).groupBy("rep").agg(F.max(F.struct("n", -F.col("pivot"), "pivot")).alias("m"))
-            likely = self.sift(ends.select(F.least("rep", "m.pivot").alias("a"), F.greatest("rep", "m.pivot").alias("b")).distinct())
-            if not self.confirm(likely):
-                break
-        # What lies across components: first each outer member's likeliest partners, which links most; then everything, confirmed where it is found.
-        found = self.across(None, exact=False)
-        best = found.groupBy("x").agg(F.max(F.struct("likely", "y")).alias("m"))
-        best = written(best.select(F.least("x", "m.y").alias("a"), F.greatest("x", "m.y").alias("b")).distinct(), "near-best")
-        if best.take(1):
-            self.confirm(best)
-            links = self.across(found.select("key").distinct(), exact=True)
-            self.link(written(links.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct(), "near-links"))
-        return self.labels
+        both = _ends(pairs, self.held, {"regs": "r", "n_shingles": "n"})
+        return written(both.mapInArrow(_likely(self.percent), "a long, b long"), "near-likely")
+
+    def confirm(self, pairs: DataFrame) -> None:
+        """Confirms pairs on full sets and labels components anew."""
+        both = _ends(small(pairs, BROADCAST_PAIRS), self.bodies, {"body": "t"})
+        self.link(written(both.mapInArrow(_confirm(self.k, self.percent), "a long, b long"), "near-links"))
+
+    def link(self, links: DataFrame) -> None:
+        """Merges the components that confirmed links join."""
+        tops = _ends(small(links, BROADCAST_PAIRS), self.labels, {"comp": "c"}).select(F.col("c_a").alias("a"), F.col("c_b").alias("b")).where("a <> b").distinct()
+        tops = written(tops, "near-merges")
+        if tops.take(1):
+            new = components(tops).select(F.col("node").alias("comp"), "component")
+            self.labels = written(self.labels.join(small(new, BROADCAST_PAIRS), "comp", "left").select("node", F.coalesce("component", "comp").alias("comp")), "near-labels")
+
+    def labelled(self) -> DataFrame:
+        """(key, comp, n, node): how many members of each component a bucket holds, and one of them."""
+        at = self.members.join(small(self.labels, BROADCAST_PAIRS), "node")
+        pick = F.min(F.struct(F.xxhash64("node", "key").alias("h"), "node")).alias("m")
+        return written(at.groupBy("key", "comp").agg(F.count("*").alias("n"), pick).select("key", "comp", "n", F.col("m.h").alias("h"), F.col("m.node").alias("node")), "near-labelled")
+
+    def pivots(self) -> None:
+        """Each node meets the pivot that it shares most buckets with; then, in mixed buckets, one node of each component meets another pivot."""
+        met = self.members.where("node <> pivot")
+        for turn in range(2):
+            if turn:
+                rows = self.labelled()
+                mixed = rows.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.min(F.struct("h", "node", "comp")).alias("p")).where("lo <> hi")
+                met = rows.join(mixed.select("key", F.col("p.node").alias("pivot"), F.col("p.comp").alias("own")), "key").where("comp <> own")
+            ends = met.groupBy("node", "pivot").agg(F.count("*").alias("n")).groupBy("node").agg(F.max(F.struct("n", -F.col("pivot"), "pivot")).alias("m"))
+            self.confirm(self.sift(ends.select(F.least("node", "m.pivot").alias("a"), F.greatest("node", "m.pivot").alias("b")).distinct()))
+
+    def blocks(self, outer: DataFrame, inner: DataFrame, key: str, columns: list[str], run, schema: str) -> DataFrame:
+        """Rows of ``outer`` meet those of ``inner`` with the same key in blocks of bounded size; both have key, node, comp."""
+        count = lambda df, name: df.groupBy(key).agg(F.ceil(F.count("*") / BLOCK).cast("int").alias(name))
+        sizes = written(count(outer, "os").join(count(inner, "is"), key), "near-sizes")
+        sizes = small(sizes, BROADCAST_PAIRS)
+        own = lambda n: F.pmod(F.xxhash64("node"), F.col(n)).cast("int")
+        every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+        near = self.held.select("node", "n_shingles", "regs")
+        if "body" in columns:
+            near = near.join(self.bodies, "node")
+        rows = outer.join(sizes, key).select(key, own("os").alias("o"), every("is").alias("i"), F.lit(0).alias("side"), "node", "comp")
+        rows = rows.unionByName(inner.join(sizes, key).select(key, every("os").alias("o"), own("is").alias("i"), F.lit(1).alias("side"), "node", "comp"))
+        return rows.join(near, "node").select(key, "o", "i", "side", "node", "comp", *columns).groupBy(key, "o", "i").applyInArrow(run, schema)
+
+    def across(self) -> None:
+        """Finds what links lie across components in mixed buckets."""
+        rows = self.labelled()
+        mixed = rows.groupBy("key").agg(F.count("*").alias("comps"), F.max(F.struct("n", "comp")).alias("m")).where("comps > 1")
+        mixed = written(mixed.select("key", F.col("m.comp").alias("main"), "comps"), "near-mixed")
+        if not mixed.take(1):
+            return
+        at = self.members.select("key", "node").join(small(mixed, BROADCAST_PAIRS), "key").join(small(self.labels, BROADCAST_PAIRS), "node")
+        outside = written(at.where("comp <> main").select("key", "node", "comp", "main", "comps"), "near-outside")
+        comps = lambda df, c: self.labels.join(small(df.select(F.col(c).alias("comp")).distinct(), BROADCAST_PAIRS), "comp", "left_semi").withColumn(c, F.col("comp"))
+        near, schema = ["n_shingles", "regs"], "x long, y long, comp long, likely double"
+        find = _likeliest(self.percent)
+        own = written(outside.select("main", "node", "comp").distinct(), "near-outer")
+        found = self.blocks(own, comps(own, "main"), "main", near, find, schema)
+        rest = outside.where("comps > 2").select("key", "node", "comp")
+        found = found.unionByName(self.blocks(rest, rest, "key", near, find, schema))
+        found = written(found.groupBy("x", "comp").agg(F.max(F.struct("likely", "y")).alias("m")).select("x", "comp", F.col("m.y").alias("y")), "near-found")
+        if not found.take(1):
+            return
+        was = self.labels
+        self.confirm(written(found.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct(), "near-best"))
+        now = _ends(found.select(F.col("x").alias("a"), F.col("y").alias("b"), "comp"), self.labels, {"comp": "c"})
+        left = written(now.where("c_a <> c_b").select(F.col("comp").alias("main"), F.col("a").alias("node")).join(was, "node"), "near-left")
+        if left.take(1):
+            inner = was.join(small(left.select(F.col("main").alias("comp")).distinct(), BROADCAST_PAIRS), "comp", "left_semi").withColumn("main", F.col("comp"))
+            links = self.blocks(left, inner, "main", [*near, "body"], _first_links(self.k, self.percent), "a long, b long")
+            self.link(written(links.distinct(), "near-links"))
+
+    def run(self) -> DataFrame:
+        """(node, comp, top): the component of every node in a bucket, and the component's least id."""
+        self.pivots()
+        self.across()
+        tops = self.labels.join(self.held.select("node", "rep"), "node").groupBy("comp").agg(F.min("rep").alias("top"))
+        return written(self.labels.join(tops, "comp").select("node", "comp", "top"), "near-tops")
+
+
+def _repeats(sk: DataFrame) -> bool:
+    return bool(sk.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").take(1))
+
+
+def _resolved(docs: DataFrame, k: int, percent: int) -> tuple[DataFrame, bool]:
+    """(doc_id, id_a, id_b, n_shingles, comp, component_id) of every row, where comp tells components apart; and whether ids repeat."""
+    sk = written(sketches(docs, k), "near-sketches")
+    repeats = _repeats(sk)
+    found = sk.where("doc_id is not null and n_shingles > 0").groupBy(*IDENTITY).agg(F.min("doc_id").alias("rep"), F.first("regs").alias("regs"))
+    classes = written(found.withColumn("node", F.monotonically_increasing_id()), "near-classes")
+    tops = _Links(docs, classes, repeats, k, percent).run()
+    top = classes.select(*IDENTITY, "node", "rep").join(small(tops, BROADCAST_PAIRS), "node", "left").select(*IDENTITY, F.coalesce("comp", "node").alias("comp"), F.coalesce("top", "rep").alias("top"))
+    own = sk.select("doc_id", *IDENTITY).join(top, IDENTITY, "left")
+    return own.select("doc_id", *IDENTITY, "comp", F.when(F.col("doc_id").isNotNull(), F.coalesce("top", "doc_id")).alias("component_id")), repeats
 
 
 def near_duplicates(docs: DataFrame, k: int = 5, percent: int = PERCENT) -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id (the least id reachable by links) and kept."""
-    sk = written(sketches(docs, k), "near-sketches")
-    found = sk.where("doc_id is not null and n_shingles > 0").groupBy("id_a", "id_b", "n_shingles").agg(F.min("doc_id").alias("rep"), F.first("regs").alias("regs"))
-    classes = written(found, "near-classes")
-    labels = _Links(docs, classes, k, percent).run()
-    top = classes.select("id_a", "id_b", "n_shingles", "rep")
-    if labels is not None:
-        top = top.join(labels, F.col("rep") == F.col("node"), "left").select("id_a", "id_b", "n_shingles", F.coalesce("component", "rep").alias("top"))
-        top = written(top, "near-tops")
-    else:
-        top = top.withColumnRenamed("rep", "top")
-    own = sk.select("doc_id", "id_a", "id_b", "n_shingles").join(top, ["id_a", "id_b", "n_shingles"], "left")
-    component = F.when(F.col("doc_id").isNotNull(), F.coalesce("top", "doc_id"))
-    return own.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
+    rows, _ = _resolved(docs, k, percent)
+    return rows.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)).alias("kept"))
 
 
 def keep_one(docs: DataFrame, k: int = 5, percent: int = PERCENT) -> DataFrame:
-    """The documents of which ``near_duplicates`` keeps the row; equal rows of a kept id stay once, rows without an id all stay."""
-    gone = near_duplicates(docs, k, percent).where("not kept").select("doc_id").distinct()
-    gone = small(written(gone, "near-gone"), BROADCAST_PAIRS)
-    if _Links._repeats(docs):
-        named = docs.where("doc_id is not null").dropDuplicates(["doc_id", "text"])
-        docs = named.unionByName(docs.where("doc_id is null"))
-    return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    """One document of each component, that with its least id; equal rows of an id stay once, rows without an id all stay.
+
+    If several texts of that id are in the component, one of them stays; texts
+    of the same id in other components are judged there.
+    """
+    rows, repeats = _resolved(docs, k, percent)
+    rows = rows.where("doc_id is not null")
+    if not repeats:
+        gone = small(written(rows.where("doc_id <> component_id").select("doc_id"), "near-gone"), BROADCAST_PAIRS)
+        return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    rows = written(rows.distinct(), "near-rows")
+    stay = rows.where("doc_id = component_id and n_shingles > 0").groupBy("comp").agg(F.min(F.struct("doc_id", *IDENTITY)).alias("m")).select("m.*")
+    stay = written(stay.union(rows.where("n_shingles = 0").select("doc_id", *IDENTITY)), "near-stay")
+    own = docs.where("doc_id is not null").dropDuplicates(["doc_id", "text"])
+    texts = own.select("doc_id", "text", F.sha2("text", 256).alias("digest"))
+    sets = texts.mapInArrow(_identified(k), "doc_id long, digest string, id_a long, id_b long, n_shingles long")
+    # Of texts with equal sets one stays; texts without words all do.
+    held = sets.join(stay, ["doc_id", *IDENTITY], "left_semi").groupBy("doc_id", *IDENTITY, F.when(F.col("n_shingles") == 0, F.coalesce("digest", F.lit("")))).agg(F.min(F.coalesce("digest", F.lit(""))).alias("digest"))
+    held = written(held.select(F.col("doc_id").alias("h_id"), F.col("digest").alias("h_digest")), "near-texts")
+    kept = own.join(held, (F.col("doc_id") == F.col("h_id")) & (F.coalesce(F.sha2("text", 256), F.lit("")) == F.col("h_digest")), "left_semi")
+    return kept.select(*docs.columns).unionByName(docs.where("doc_id is null"))
+
+
+def _identified(k: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for p in pieces(batch.column(1)):
+                h, offs, _ = shingles(p, k)
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(p.row, p.n), batch.column(2).slice(p.row, p.n), *(pa.array(x) for x in (*identity(h, offs), np.diff(offs).astype(np.int64)))], ["doc_id", "digest", *IDENTITY])
+
+    return run
