@@ -10,10 +10,9 @@
    components get another pivot, met by one member of each component.
 5. In what then remains, members outside a bucket's main component are compared
    with that component once, however many buckets they share with it, and with
-   each other bucket by bucket: block by block, by sketches. A block gives a
-   member's likeliest partner in each component. Where that one fails on full
-   sets, the member meets the whole component again, on full sets, until one
-   link is found. So no link between components is lost.
+   each other bucket by bucket: block by block, first by sketches, where each
+   member's likeliest partner is confirmed, then, where buckets are still mixed,
+   on full sets. So no link between components is lost.
 
 With 48 bands of 7 registers a pair at similarity 0.8 shares no bucket with a
 probability of about 0.000012. One of equally large sets falls below the cut on
@@ -133,24 +132,21 @@ def _partners(table: pa.Table, percent: int) -> Iterator[tuple[int, np.ndarray,
 
 
 def _likeliest(percent: int):
-    """A block: each row's likeliest partner in each other component."""
+    """A block: each row's likeliest partner in another component."""
 
     def run(table: pa.Table) -> pa.Table:
-        node, comp = table["node"].to_numpy(), table["comp"].to_numpy()
-        out: list[tuple[int, int, int, float]] = []
-        for i, j, got in _partners(table, percent):
-            _, first = np.unique(comp[j], return_index=True)
-            out += [(node[i], node[j[z]], comp[j[z]], got[z]) for z in first]
-        return pa.table({c: pa.array([r[k] for r in out], t) for k, (c, t) in enumerate((("x", pa.int64()), ("y", pa.int64()), ("comp", pa.int64()), ("likely", pa.float64())))})
+        node, out = table["node"].to_numpy(), [(i, j[0], got[0]) for i, j, got in _partners(table, percent)]
+        return pa.table({"x": pa.array([node[r[0]] for r in out], pa.int64()), "y": pa.array([node[r[1]] for r in out], pa.int64()), "likely": pa.array([r[2] for r in out], pa.float64())})
 
     return run
 
 
-def _first_links(k: int, percent: int):
-    """A block with texts: a confirmed link of each row to the component, if it has one."""
+def _new_links(k: int, percent: int):
+    """A block with texts: confirmed links, as many as it takes to merge what the block can merge."""
 
     def run(table: pa.Table) -> pa.Table:
-        node, body, held, size = table["node"].to_numpy(), table["body"], {}, 0
+        node, comp, body, held, size = table["node"].to_numpy(), table["comp"].to_numpy(), table["body"], {}, 0
+        top: dict[int, int] = {}
 
         def own(i: int) -> np.ndarray:
             nonlocal size
@@ -162,13 +158,17 @@ def _first_links(k: int, percent: int):
                 size += len(held[i])
             return held[i]
 
+        def find(c: int) -> int:
+            while (up := top.get(c, c)) != c:
+                top[c] = c = top.get(up, up)
+            return c
+
         out: list[tuple[int, int]] = []
         for i, j, _ in _partners(table, percent):
-            mine = own(int(i))
-            for z in j:
-                if _linked(mine, own(int(z)), percent):
+            for z in map(int, j):
+                if find(comp[i]) != find(comp[z]) and _linked(own(int(i)), own(z), percent):
                     out.append((node[i], node[z]))
-                    break
+                    top[find(comp[i])] = find(comp[z])
         return pa.table({"a": pa.array([min(r) for r in out], pa.int64()), "b": pa.array([max(r) for r in out], pa.int64())})
 
     return run
@@ -296,32 +296,34 @@ class _Links:
         rows = rows.unionByName(inner.join(sizes, key).select(key, every("os").alias("o"), own("is").alias("i"), F.lit(1).alias("side"), "node", "comp"))
         return rows.join(near, "node").select(key, "o", "i", "side", "node", "comp", *columns).groupBy(key, "o", "i").applyInArrow(run, schema)
 
-    def across(self) -> None:
-        """Finds what links lie across components in mixed buckets."""
+    def meet(self, only: DataFrame | None, columns: list[str], run, schema: str) -> DataFrame | None:
+        """Runs ``run`` over what lies across components in mixed buckets; ``only`` (node) are the members to consider outside main components."""
         rows = self.labelled()
         mixed = rows.groupBy("key").agg(F.count("*").alias("comps"), F.max(F.struct("n", "comp")).alias("m")).where("comps > 1")
         mixed = written(mixed.select("key", F.col("m.comp").alias("main"), "comps"), "near-mixed")
         if not mixed.take(1):
-            return
-        at = self.members.select("key", "node").join(small(mixed, BROADCAST_PAIRS), "key").join(small(self.labels, BROADCAST_PAIRS), "node")
-        outside = written(at.where("comp <> main").select("key", "node", "comp", "main", "comps"), "near-outside")
-        comps = lambda df, c: self.labels.join(small(df.select(F.col(c).alias("comp")).distinct(), BROADCAST_PAIRS), "comp", "left_semi").withColumn(c, F.col("comp"))
-        near, schema = ["n_shingles", "regs"], "x long, y long, comp long, likely double"
-        find = _likeliest(self.percent)
-        own = written(outside.select("main", "node", "comp").distinct(), "near-outer")
-        found = self.blocks(own, comps(own, "main"), "main", near, find, schema)
+            return None
+        at = self.members.select("key", "node").join(small(mixed, BROADCAST_PAIRS), "key").join(small(self.labels, BROADCAST_PAIRS), "node").where("comp <> main")
+        outside = written(at if only is None else at.join(small(only, BROADCAST_PAIRS), "node", "left_semi"), "near-outside")
+        outer = written(outside.select("main", "node", "comp").distinct(), "near-outer")
+        mains = small(written(outer.select(F.col("main").alias("comp")).distinct(), "near-mains"), BROADCAST_PAIRS)
+        inner = self.labels.join(mains, "comp", "left_semi").select(F.col("comp").alias("main"), "node", "comp")
         rest = outside.where("comps > 2").select("key", "node", "comp")
-        found = found.unionByName(self.blocks(rest, rest, "key", near, find, schema))
-        found = written(found.groupBy("x", "comp").agg(F.max(F.struct("likely", "y")).alias("m")).select("x", "comp", F.col("m.y").alias("y")), "near-found")
+        return self.blocks(outer, inner, "main", columns, run, schema).unionByName(self.blocks(rest, rest, "key", columns, run, schema))
+
+    def across(self) -> None:
+        """Finds what links lie across components in mixed buckets."""
+        near = ["n_shingles", "regs"]
+        found = self.meet(None, near, _likeliest(self.percent), "x long, y long, likely double")
+        if found is None:
+            return
+        found = written(found.groupBy("x").agg(F.max(F.struct("likely", "y")).alias("m")).select("x", F.col("m.y").alias("y")), "near-found")
         if not found.take(1):
             return
-        was = self.labels
         self.confirm(written(found.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct(), "near-best"))
-        now = _ends(found.select(F.col("x").alias("a"), F.col("y").alias("b"), "comp"), self.labels, {"comp": "c"})
-        left = written(now.where("c_a <> c_b").select(F.col("comp").alias("main"), F.col("a").alias("node")).join(was, "node"), "near-left")
-        if left.take(1):
-            inner = was.join(small(left.select(F.col("main").alias("comp")).distinct(), BROADCAST_PAIRS), "comp", "left_semi").withColumn("main", F.col("comp"))
-            links = self.blocks(left, inner, "main", [*near, "body"], _first_links(self.k, self.percent), "a long, b long")
+        # Likeliness is mutual: only nodes that were found can still have a link outside a main component.
+        links = self.meet(written(found.select(F.explode(F.array("x", "y")).alias("node")).distinct(), "near-open"), [*near, "body"], _new_links(self.k, self.percent), "a long, b long")
+        if links is not None:
             self.link(written(links.distinct(), "near-links"))
 
     def run(self) -> DataFrame:
