@@ -112,6 +112,21 @@ def test_substring_dedup_with_repeated_and_missing_ids(spark):
     assert sorted(((x.doc_id, x.n_words, x.n_removed, x.kept_sha256) for x in got), key=str) == expected_substrings(rows, 50)
 
 
+def test_substring_dedup_of_a_short_text_under_a_repeated_id(spark):
+    t = prose(5, 60, 9999)
+    rows = [(1, t), (2, "x " + t), (2, "one two three four five six"), (3, prose(8, 90, 9999)), (4, prose(9, 70, 9999)), (2, prose(10, 55, 9999) + " " + t), (5, t)]
+    got = substring_dedup.substring_dedup(spark.createDataFrame(rows, "doc_id long, text string").coalesce(1)).collect()
+    assert sorted(((x.doc_id, x.n_words, x.n_removed, x.kept_sha256) for x in got), key=str) == expected_substrings(rows, 50)
+
+
+def test_substring_dedup_across_blocks(spark):
+    """Copies lie in blocks of several partitions: they meet in the exchanges."""
+    shared = prose(99, 400, 10_000).split()
+    rows = [(k, prose(k, 30, 9999) + " " + " ".join(shared[9 * k : 9 * k + 120])) for k in range(12)]
+    got = substring_dedup.substring_dedup(spark.createDataFrame(rows, "doc_id long, text string").repartition(6)).collect()
+    assert sorted(((x.doc_id, x.n_words, x.n_removed, x.kept_sha256) for x in got), key=str) == expected_substrings(rows, 50)
+
+
 ASSIGN = re.compile(r"""([Pp][Aa][Ss][Ss][Ww][Oo][Rr][Dd]|[Pp][Aa][Ss][Ss][Ww][Dd]|[Ss][Ee][Cc][Rr][Ee][Tt]|[Tt][Oo][Kk][Ee][Nn]|[Aa][Pp][Ii]_?[Kk][Ee][Yy])["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""")
 
 
