@@ -2,17 +2,15 @@
 
 1. One pass makes each text's registers, its number of distinct shingles and an
    identity of its set. Equal sets form classes; each class goes on as one node.
-2. Bands of registers are bucket keys. In each bucket only one member, the
-   pivot, is paired with the others, never all with all.
+2. Bands of registers are bucket keys. In each bucket only two members, the
+   pivots, are paired with others, never all with all.
 3. Pairs whose likely similarity (from both sketches jointly) is far below the
    threshold go; the others are confirmed on the full sets of both texts.
-4. Confirmed links are merged into components. Buckets that still hold several
-   components get another pivot, met by one member of each component.
-5. In what then remains, members outside a bucket's main component are compared
-   with that component once, however many buckets they share with it, and with
-   each other bucket by bucket: block by block, first by sketches, where each
-   member's likeliest partner is confirmed, then, where buckets are still mixed,
-   on full sets. So no link between components is lost.
+4. Confirmed links are merged into components. In buckets that still hold
+   several, members outside the main component are compared with that component
+   once, however many buckets they share with it, and with each other bucket by
+   bucket: block by block, by sketches and then on full sets, until the block
+   has nothing to merge. So no link between components is lost.
 
 With 48 bands of 7 registers a pair at similarity 0.8 shares no bucket with a
 probability of about 0.000012. One of equally large sets falls below the cut on
@@ -131,16 +129,6 @@ def _partners(table: pa.Table, percent: int) -> Iterator[tuple[int, np.ndarray,
             yield i, j[order], got[order]
 
 
-def _likeliest(percent: int):
-    """A block: each row's likeliest partner in another component."""
-
-    def run(table: pa.Table) -> pa.Table:
-        node, out = table["node"].to_numpy(), [(i, j[0], got[0]) for i, j, got in _partners(table, percent)]
-        return pa.table({"x": pa.array([node[r[0]] for r in out], pa.int64()), "y": pa.array([node[r[1]] for r in out], pa.int64()), "likely": pa.array([r[2] for r in out], pa.float64())})
-
-    return run
-
-
 def _new_links(k: int, percent: int):
     """A block with texts: confirmed links, as many as it takes to merge what the block can merge."""
 
@@ -230,7 +218,7 @@ class _Links:
     def __init__(self, docs: DataFrame, classes: DataFrame, repeats: bool, k: int, percent: int):
         self.k, self.percent = k, percent
         keys = classes.select("node", "regs").mapInArrow(_band_keys, "key long, node long")
-        shared = written(keys.groupBy("key").agg(F.min("node").alias("pivot"), F.max("node").alias("hi")).where("pivot < hi").select("key", "pivot"), "near-keys")
+        shared = written(keys.groupBy("key").agg(F.min("node").alias("pivot"), F.max("node").alias("last")).where("pivot < last"), "near-keys")
         self.members = written(keys.join(shared, "key"), "near-buckets")
         inside = small(written(self.members.select("node").distinct(), "near-members"), BROADCAST_PAIRS)
         self.held = written(classes.join(inside, "node", "left_semi").select("node", "rep", *IDENTITY, "regs"), "near-held")
@@ -265,66 +253,40 @@ class _Links:
             new = components(tops).select(F.col("node").alias("comp"), "component")
             self.labels = written(self.labels.join(small(new, BROADCAST_PAIRS), "comp", "left").select("node", F.coalesce("component", "comp").alias("comp")), "near-labels")
 
-    def labelled(self) -> DataFrame:
-        """(key, comp, n, node): how many members of each component a bucket holds, and one of them."""
-        at = self.members.join(small(self.labels, BROADCAST_PAIRS), "node")
-        pick = F.min(F.struct(F.xxhash64("node", "key").alias("h"), "node")).alias("m")
-        return written(at.groupBy("key", "comp").agg(F.count("*").alias("n"), pick).select("key", "comp", "n", F.col("m.h").alias("h"), F.col("m.node").alias("node")), "near-labelled")
-
     def pivots(self) -> None:
-        """Each node meets the pivot that it shares most buckets with; then, in mixed buckets, one node of each component meets another pivot."""
-        met = self.members.where("node <> pivot")
-        for turn in range(2):
-            if turn:
-                rows = self.labelled()
-                mixed = rows.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.min(F.struct("h", "node", "comp")).alias("p")).where("lo <> hi")
-                met = rows.join(mixed.select("key", F.col("p.node").alias("pivot"), F.col("p.comp").alias("own")), "key").where("comp <> own")
-            ends = met.groupBy("node", "pivot").agg(F.count("*").alias("n")).groupBy("node").agg(F.max(F.struct("n", -F.col("pivot"), "pivot")).alias("m"))
-            self.confirm(self.sift(ends.select(F.least("node", "m.pivot").alias("a"), F.greatest("node", "m.pivot").alias("b")).distinct()))
-
-    def blocks(self, outer: DataFrame, inner: DataFrame, key: str, columns: list[str], run, schema: str) -> DataFrame:
-        """Rows of ``outer`` meet those of ``inner`` with the same key in blocks of bounded size; both have key, node, comp."""
+        """Each node meets the first and the last member of a bucket that it shares most buckets with."""
+        pairs = None
+        for pivot in ("pivot", "last"):
+            met = self.members.where(f"node <> {pivot}").groupBy("node", pivot).agg(F.count("*").alias("n"))
+            ends = met.groupBy("node").agg(F.max(F.struct("n", -F.col(pivot), F.col(pivot).alias("to"))).alias("m"))
+            ends = ends.select(F.least("node", "m.to").alias("a"), F.greatest("node", "m.to").alias("b"))
+            pairs = ends if pairs is None else pairs.union(ends)
+        self.confirm(self.sift(pairs.distinct()))
+
+    def blocks(self, outer: DataFrame, inner: DataFrame, key: str) -> DataFrame:
+        """Links between rows of ``outer`` and of ``inner`` with the same key, in blocks of bounded size; both have key, node, comp."""
         count = lambda df, name: df.groupBy(key).agg(F.ceil(F.count("*") / BLOCK).cast("int").alias(name))
-        sizes = written(count(outer, "os").join(count(inner, "is"), key), "near-sizes")
-        sizes = small(sizes, BROADCAST_PAIRS)
+        sizes = small(written(count(outer, "os").join(count(inner, "is"), key), "near-sizes"), BROADCAST_PAIRS)
         own = lambda n: F.pmod(F.xxhash64("node"), F.col(n)).cast("int")
         every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
-        near = self.held.select("node", "n_shingles", "regs")
-        if "body" in columns:
-            near = near.join(self.bodies, "node")
         rows = outer.join(sizes, key).select(key, own("os").alias("o"), every("is").alias("i"), F.lit(0).alias("side"), "node", "comp")
         rows = rows.unionByName(inner.join(sizes, key).select(key, every("os").alias("o"), own("is").alias("i"), F.lit(1).alias("side"), "node", "comp"))
-        return rows.join(near, "node").select(key, "o", "i", "side", "node", "comp", *columns).groupBy(key, "o", "i").applyInArrow(run, schema)
-
-    def meet(self, only: DataFrame | None, columns: list[str], run, schema: str) -> DataFrame | None:
-        """Runs ``run`` over what lies across components in mixed buckets; ``only`` (node) are the members to consider outside main components."""
-        rows = self.labelled()
-        mixed = rows.groupBy("key").agg(F.count("*").alias("comps"), F.max(F.struct("n", "comp")).alias("m")).where("comps > 1")
-        mixed = written(mixed.select("key", F.col("m.comp").alias("main"), "comps"), "near-mixed")
-        if not mixed.take(1):
-            return None
-        at = self.members.select("key", "node").join(small(mixed, BROADCAST_PAIRS), "key").join(small(self.labels, BROADCAST_PAIRS), "node").where("comp <> main")
-        outside = written(at if only is None else at.join(small(only, BROADCAST_PAIRS), "node", "left_semi"), "near-outside")
-        outer = written(outside.select("main", "node", "comp").distinct(), "near-outer")
-        mains = small(written(outer.select(F.col("main").alias("comp")).distinct(), "near-mains"), BROADCAST_PAIRS)
-        inner = self.labels.join(mains, "comp", "left_semi").select(F.col("comp").alias("main"), "node", "comp")
-        rest = outside.where("comps > 2").select("key", "node", "comp")
-        return self.blocks(outer, inner, "main", columns, run, schema).unionByName(self.blocks(rest, rest, "key", columns, run, schema))
+        near = self.held.select("node", "n_shingles", "regs").join(self.bodies, "node")
+        return rows.join(near, "node").groupBy(key, "o", "i").applyInArrow(_new_links(self.k, self.percent), "a long, b long")
 
     def across(self) -> None:
         """Finds what links lie across components in mixed buckets."""
-        near = ["n_shingles", "regs"]
-        found = self.meet(None, near, _likeliest(self.percent), "x long, y long, likely double")
-        if found is None:
+        at = written(self.members.select("key", "node").join(small(self.labels, BROADCAST_PAIRS), "node"), "near-labelled")
+        tally = at.groupBy("key", "comp").agg(F.count("*").alias("n")).groupBy("key").agg(F.count("*").alias("comps"), F.max(F.struct("n", "comp")).alias("m"))
+        mixed = written(tally.where("comps > 1").select("key", F.col("m.comp").alias("main"), "comps"), "near-mixed")
+        outside = written(at.join(small(mixed, BROADCAST_PAIRS), "key").where("comp <> main"), "near-outside")
+        if not outside.take(1):
             return
-        found = written(found.groupBy("x").agg(F.max(F.struct("likely", "y")).alias("m")).select("x", F.col("m.y").alias("y")), "near-found")
-        if not found.take(1):
-            return
-        self.confirm(written(found.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct(), "near-best"))
-        # Likeliness is mutual: only nodes that were found can still have a link outside a main component.
-        links = self.meet(written(found.select(F.explode(F.array("x", "y")).alias("node")).distinct(), "near-open"), [*near, "body"], _new_links(self.k, self.percent), "a long, b long")
-        if links is not None:
-            self.link(written(links.distinct(), "near-links"))
+        outer = outside.select("main", "node", "comp").distinct()
+        mains = small(written(outside.select(F.col("main").alias("comp")).distinct(), "near-mains"), BROADCAST_PAIRS)
+        inner = self.labels.join(mains, "comp", "left_semi").select(F.col("comp").alias("main"), "node", "comp")
+        rest = outside.where("comps > 2").select("key", "node", "comp")
+        self.link(written(self.blocks(outer, inner, "main").unionByName(self.blocks(rest, rest, "key")).distinct(), "near-links"))
 
     def run(self) -> DataFrame:
         """(node, comp, top): the component of every node in a bucket, and the component's least id."""
