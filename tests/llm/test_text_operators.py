@@ -273,3 +273,16 @@ def test_pieces_of_sliced_and_null_arrays():
     got = [(p.row, [p.text(i) for i in range(p.n)], p.null.tolist()) for p in pieces(a)]
     assert got == [(0, [b"", "yé z".encode(), b""], [True, False, False])]
     assert isinstance(next(pieces(pa.array(["q"]))), Piece)
+
+
+def test_web_tokens_in_hostile_runs():
+    import time
+
+    from tilecomp.llm._text import pieces
+
+    token = "eyJhbGciOiJub25lIn0.e30.c2ln"
+    texts = ["eyJ" * 400_000, "EYJ" + token, "eyJ" * 50 + "." + token, token + " " + token, "eyJa." * 3 + token]
+    began = time.time()
+    got = [[x for row in secret_scan.scan(p, secret_scan.automaton()) for x in row if x[1] == "web"] for p in pieces(pa.array(texts))]
+    spans = [y for x in got for y in x]
+    assert time.time() - began < 30 and len(spans) == 4

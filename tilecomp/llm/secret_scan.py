@@ -31,7 +31,8 @@ ASSIGN_WORDS = ("password", "passwd", "secret", "token", "apikey", "api_key")
 ASSIGN = re.compile(rb"""(?:[Pp][Aa][Ss][Ss][Ww][Oo][Rr][Dd]|[Pp][Aa][Ss][Ss][Ww][Dd]|[Ss][Ee][Cc][Rr][Ee][Tt]|[Tt][Oo][Kk][Ee][Nn]|[Aa][Pp][Ii]_?[Kk][Ee][Yy])["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""")
 ACCESS = re.compile(rb"AKIA[A-Z0-9]+")
 SERVICE = re.compile(rb"(?:gh[pousr]|npm)_([A-Za-z0-9]{36})(?![A-Za-z0-9])")
-WEB = re.compile(rb"(eyJ[A-Za-z0-9_-]+)\.([A-Za-z0-9_-]+)\.([A-Za-z0-9_-]+)")
+WEB = re.compile(rb"(eyJ[A-Za-z0-9_-]++)\.([A-Za-z0-9_-]++)\.([A-Za-z0-9_-]++)")
+WEB_RUN = re.compile(rb"eyJ[A-Za-z0-9_-]*")
 BLOCK = re.compile(rb"-----BEGIN ((?:[A-Z]+ )?PRIVATE KEY)-----([A-Za-z0-9+/=\s]+)-----END \1-----")
 KINDS = ("assign", "access", "hex", "service", "web", "block")
 BASE_KINDS = KINDS[:3]
@@ -104,6 +105,8 @@ def scan(piece: Piece, a: ahocorasick.Automaton) -> list[list[tuple[int, str, in
             over[kind] = m.end()
             if good(m):
                 out[i].append((m.start(), kind, m.end()))
+        elif kind == "web" and (m := WEB_RUN.match(data, at, int(piece.offs[i + 1]))):
+            over[kind] = m.end()  # what lacks a second or third part lacks it wherever in this run it begins
     inside = HEX[piece.buf]
     if inside.any():
         lens = np.diff(piece.offs)
