@@ -10,7 +10,8 @@ by query. The final score is computed in double precision on the given vectors.
 
 Defined results: vectors that are null, zero, or hold null or non-finite
 components take no part; vectors of other lengths than the query's are not
-compared; repeated rows of one id and vector count once; ties go to smaller ids
+compared; repeated rows of one id and vector count once, and rows that give an
+id other vectors are candidates and queries of their own; ties go to smaller ids
 (equal vectors are one point of the tree with its least ids); fewer candidates
 than k give them all; extra columns are ignored; an empty table gives an empty result.
 """
@@ -101,7 +102,7 @@ def _matrix(column: pa.ChunkedArray, dim: int) -> np.ndarray:
 
 
 def nearest_in(ids: np.ndarray, x: np.ndarray, q_ids: np.ndarray, q: np.ndarray, k: int, factor: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(query id, id, score) of the k best candidates of each query among the given rows."""
+    """(query row, id, score) of the k best candidates of each query among the given rows."""
     order = np.argsort(ids, kind="stable")
     ids, x = ids[order], x[order]
     _, first, same = np.unique(x.view(np.dtype((np.void, x.dtype.itemsize * x.shape[1]))).ravel(), return_index=True, return_inverse=True)
@@ -132,7 +133,7 @@ def nearest_in(ids: np.ndarray, x: np.ndarray, q_ids: np.ndarray, q: np.ndarray,
     qi, vi, s = qi[order], vi[order], s[order]
     rank = np.arange(len(qi)) - np.searchsorted(qi, qi)
     keep = rank < k
-    return q_ids[qi[keep]], ids[vi[keep]], s[keep]
+    return qi[keep], ids[vi[keep]], s[keep]
 
 
 def usable(embedding: Column) -> Column:
@@ -150,7 +151,7 @@ def nearest(vectors: DataFrame, queries: DataFrame, k: int = K, factor: float =
     part = lambda count: F.pmod(F.xxhash64("vec_id"), F.lit(count)).cast("int")
     every = lambda count: F.explode(F.sequence(F.lit(0), F.lit(count - 1)))
     left = rows.select(part(shards).alias("shard"), every(blocks).alias("block"), "dim", "vec_id", "embedding")
-    right = asks.select(every(shards).alias("shard"), part(blocks).alias("block"), "dim", F.col("vec_id").alias("query_id"), F.col("embedding").alias("query"))
+    right = asks.select(every(shards).alias("shard"), part(blocks).alias("block"), "dim", F.col("vec_id").alias("query_id"), F.xxhash64("embedding").alias("ask"), F.col("embedding").alias("query"))
 
     def run(key: tuple, x: pa.Table, y: pa.Table) -> pa.Table:
         dim = key[2].as_py()
@@ -158,9 +159,10 @@ def nearest(vectors: DataFrame, queries: DataFrame, k: int = K, factor: float =
             got = (np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0))
         else:
             got = nearest_in(x["vec_id"].to_numpy(), _matrix(x["embedding"], dim), y["query_id"].to_numpy(), _matrix(y["query"], dim), k, factor)
-        return pa.table({"query_id": got[0], "vec_id": got[1], "score": got[2]})
+        at = pa.array(got[0])
+        return pa.table({"query_id": y["query_id"].take(at), "ask": y["ask"].take(at), "vec_id": got[1], "score": got[2]})
 
     keys = ["shard", "block", "dim"]
-    met = left.groupBy(*keys).cogroup(right.groupBy(*keys)).applyInArrow(run, "query_id long, vec_id long, score double")
-    order = Window.partitionBy("query_id").orderBy(F.col("score").desc(), "vec_id")
+    met = left.groupBy(*keys).cogroup(right.groupBy(*keys)).applyInArrow(run, "query_id long, ask long, vec_id long, score double")
+    order = Window.partitionBy("query_id", "ask").orderBy(F.col("score").desc(), "vec_id")
     return met.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
