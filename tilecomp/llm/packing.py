@@ -74,7 +74,9 @@ class WordEncoder:
         self.lowers = normal is not None and normal.normalize_str("AZ") == "az"
         self.dtype = np.uint16 if self.tool.get_vocab_size() <= 1 << 16 else np.uint32
         self.tails = {c: self._plain(chr(c)) for c in b".,"}
-        self.single_tails = all(len(t) == 1 for t in self.tails.values())
+        # A word and its full stop or comma are composed only if the vocabulary splits there.
+        parts = self.tool.pre_tokenizer.pre_tokenize_str if self.tool.pre_tokenizer else lambda x: [(x, None)]
+        self.single_tails = all(len(t) == 1 and [x for x, _ in parts(f"ab{chr(c)}")][-1] == chr(c) for c, t in self.tails.items())
         self.flat, self.used = np.array([self.end_id] * 1024, self.dtype), 1
         self.start, self.length = np.zeros(1024, np.int64), np.ones(1024, np.int64)
         self._index([])
@@ -240,7 +242,7 @@ def fill(queues: dict, shares: dict, credit: dict, window: int = WINDOW) -> Iter
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, source string"
 
 
-def _pack(table: pa.Table, window: int, wide: bool) -> pa.Table:
+def _pack(table: pa.Table, window: int, wide: bool, weights: dict | None = None) -> pa.Table:
     rows = table.to_pylist()
     rows.sort(key=lambda r: r["place"])
     shard, dtype = rows[0]["shard"], np.uint32 if wide else np.uint16
@@ -249,10 +251,11 @@ def _pack(table: pa.Table, window: int, wide: bool) -> pa.Table:
     for r in rows:
         queues.setdefault(r["source"], []).append((r, r["stop"] - r["lo"]))
     sums = {s: sum(n for _, n in q) for s, q in queues.items()}
-    total = sum(sums.values())
     credit = {r["source"]: r["carried"] for r in rows}
     out = []
-    for sequence, offset, r, begin, n in fill(queues, {s: x / total for s, x in sums.items()}, credit, window):
+    shares = sums if weights is None else {s: weights.get(s, 0.0) for s in sums}
+    total = sum(shares.values()) or 1
+    for sequence, offset, r, begin, n in fill(queues, {s: x / total for s, x in shares.items()}, credit, window):
         if begin == 0:
             r["data"] = np.frombuffer(open_(r.pop("ids")), dtype).astype("<u4")
         a = r["lo"] + begin
@@ -263,8 +266,13 @@ def _pack(table: pa.Table, window: int, wide: bool) -> pa.Table:
     return pa.table({k: pa.array(c, pa.string() if k == "source" else pa.int64()) for k, c in zip(names, zip(*out, strict=True), strict=True)})
 
 
-def pack(docs: DataFrame, vocabulary: str | None = None, end_id: int = END_ID, window: int = WINDOW, shard_windows: int = SHARD_WINDOWS) -> DataFrame:
-    """One row per piece: where it comes from, what it holds, and its place in a sequence."""
+def pack(docs: DataFrame, vocabulary: str | None = None, end_id: int = END_ID, window: int = WINDOW, shard_windows: int = SHARD_WINDOWS, weights: dict | None = None) -> DataFrame:
+    """One row per piece: where it comes from, what it holds, and its place in a sequence.
+
+    Windows hold the sources in the proportions of ``weights`` (by source; others
+    weigh nothing) until a source has run dry, then in those of the others. Without
+    weights they hold them in the corpus's own, so that all last to the end.
+    """
     spark = docs.sparkSession
     tokens = written(token_chunks(docs, vocabulary, end_id), "packing-tokens")
     parts = tokens.groupBy("source", "task").agg(F.sum("n").alias("part"))
@@ -291,7 +299,7 @@ def pack(docs: DataFrame, vocabulary: str | None = None, end_id: int = END_ID, w
     wide = encoder(vocabulary or vocabulary_path(), end_id).dtype is np.uint32
 
     def run(table: pa.Table) -> pa.Table:
-        return _pack(table, window, wide)
+        return _pack(table, window, wide, weights)
 
     return spread.groupBy("shard").applyInArrow(run, PIECES)
 
