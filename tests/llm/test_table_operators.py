@@ -277,3 +277,36 @@ def test_deficits_carry_across_windows():
     for w in range(20):
         taken += sum(n for s, _, tag, _, n in got if s == w and tag[0] == "a")
         assert abs(taken - share * 256 * (w + 1)) <= 71
+
+
+def test_packing_fills_windows_to_given_weights(spark):
+    rows = [(i, " ".join(words(i, 400)), "abc"[i % 3]) for i in range(120)]
+    got = packing.pack(docs(spark, rows), shard_windows=4, weights={"a": 3, "b": 1}).collect()
+    held = defaultdict(lambda: defaultdict(int))
+    for x in got:
+        held[x.sequence_id][x.source] += x.length
+    first = [h for s, h in sorted(held.items()) if s % packing.STRIDE == 0 and sum(h.values()) == 4096]
+    assert first and all(abs(h["a"] - 3072) <= 1500 and h["a"] > 2 * h["b"] and not h["c"] for h in first)
+    plain = packing.pack(docs(spark, rows), shard_windows=4).collect()
+    assert sum(x.length for x in got) == sum(x.length for x in plain)
+
+
+def test_neighbours_of_an_id_with_several_vectors(spark):
+    rows = [(0, [1.0, 0.0]), (0, [0.0, 1.0]), (1, [1.0, 0.1]), (2, [0.1, 1.0]), (2, [0.1, 1.0])]
+    df = spark.createDataFrame([(i, v, "x") for i, v in rows], "vec_id long, embedding array<double>, score string")
+    got = [(x.query_id, x["rank"], x.vec_id) for x in vptree.nearest(df, df.where("vec_id = 0"), factor=1.0).collect()]
+    assert sorted(got) == [(0, 1, 1), (0, 1, 2), (0, 2, 1), (0, 2, 2)]
+
+
+def test_archives_log_spans_and_lost_records(spark, tmp_path):
+    good = [warc.build(i, "http://e/", b"payload %d" % i) for i in range(3)]
+    false = warc.build(7, "http://e/", b"x" * 2000).replace(b"WARC-Payload-Digest: sha1:", b"WARC-Payload-Digest: sha1:Q", 1)
+    data = [warc.member(r) for r in (good[0], false, good[1], good[2])]
+    (tmp_path / "a.warc.gz").write_bytes(b"".join(data))
+    manifest = spark.createDataFrame([("a.warc.gz", 4, 0)], warc.MANIFEST)
+    read = warc.read_archives(manifest, str(tmp_path)).cache()
+    assert [tuple(x) for x in warc.quarantined(read).collect()] == [("a.warc.gz", len(data[0]), len(data[1]), "payload digest does not fit")]
+    assert [tuple(x) for x in warc.lost_records(manifest, read).collect()] == [("a.warc.gz", 4, 3)]
+    assert sorted(x.page_id for x in read.where("reason is null").collect()) == [0, 1, 2]
+    pages = spark.createDataFrame([], "page_id long, url string, html string, payload_digest string")
+    assert warc.archive_round_trip(pages).count() == 0

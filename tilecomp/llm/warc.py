@@ -77,6 +77,7 @@ def member(record: bytes, level: int = 6) -> bytes:
 @dataclass
 class Record:
     offset: int
+    length: int  # bytes of the file; inflated ones if its member holds anything else
     headers: dict[str, str]
     block: bytes
 
@@ -159,7 +160,7 @@ def _records(text: bytes, offset: int) -> list[Record | Gap]:
         if bad:
             out.append(Gap(offset, at - bad[0], bad[1]))
             bad = None
-        out.append(Record(offset, headers, block))
+        out.append(Record(offset, end - at, headers, block))
         at = end
     if bad:
         out.append(Gap(offset, len(text) - bad[0], bad[1]))
@@ -180,9 +181,11 @@ def salvage(data: bytes) -> Iterator[Record | Gap]:
             if data.startswith(MAGIC, at):
                 text, stop = _inflate(view, at)
                 got = _records(text, at)
+                if len(got) == 1:
+                    got[0].length = stop - at
             else:
                 headers, block, stop = _parse(data, at)
-                got = [Record(at, headers, block)]
+                got = [Record(at, stop - at, headers, block)]
         except (ValueError, zlib.error) as e:
             bad = bad or (at, str(e))
             at = _next(data, at + 1)
@@ -273,7 +276,7 @@ def read_archives(manifest: DataFrame, folder: str) -> DataFrame:
                     number = lambda k: int(h[k]) if h.get(k, "").lstrip("-").isdigit() else None  # noqa: B023, E731
                     stated = h.get("warc-payload-digest", "").removeprefix("sha1:")
                     if kind == "response" and digest(x.payload) != stated:
-                        rows.append((None, None, None, None, None, name.as_py(), x.offset, len(x.block), "payload digest does not fit"))
+                        rows.append((None, None, None, None, None, name.as_py(), x.offset, x.length, "payload digest does not fit"))
                         continue
                     size = len(x.payload) if kind == "response" else number("x-payload-length")
                     rows.append((number("x-page-id"), size, stated, kind, number("x-refers-to-page"), name.as_py(), x.offset, None, None))
@@ -283,10 +286,25 @@ def read_archives(manifest: DataFrame, folder: str) -> DataFrame:
     return files.mapInArrow(run, RECORDS)
 
 
+def quarantined(read: DataFrame) -> DataFrame:
+    """(file, offset, gap_bytes, reason) of every gap: what to write to a table after salvaging archives."""
+    return read.where("reason is not null").select("file", "offset", "gap_bytes", "reason")
+
+
+def lost_records(manifest: DataFrame, read: DataFrame) -> DataFrame:
+    """(file, records, found) of the files that gave fewer records than the manifest states."""
+    found = read.where("reason is null").groupBy(F.col("file").alias("f_file")).agg(F.count("*").alias("found"))
+    both = manifest.join(found, F.col("file") == F.col("f_file"), "left")
+    return both.select("file", "records", F.coalesce("found", F.lit(0)).alias("found")).where("found < records")
+
+
 def archive_round_trip(pages: DataFrame) -> DataFrame:
-    """Writes every page, reads the archives back and returns what they say of each page."""
+    """Writes every page, reads the archives back and returns what they say of each page; an error if a record is lost."""
     folder = new_path(pages.sparkSession, "warc")
     manifest = write_archives(pages, folder)
     if not manifest.take(1):
         return pages.sparkSession.createDataFrame([], RECORDS).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
-    return read_archives(manifest, folder).where("record_type is not null").select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+    read = written(read_archives(manifest, folder), "warc-read")
+    if lost := lost_records(manifest, read).take(1):
+        raise RuntimeError(f"{lost[0]['file']} gave {lost[0]['found']} of {lost[0]['records']} records; gaps: {quarantined(read).take(5)}")
+    return read.where("reason is null").select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
