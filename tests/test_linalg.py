@@ -180,3 +180,73 @@ def test_random_fills_repeat(spark):
     assert (a == b).all() and 0 <= a.min() and a.max() < 10 and len(np.unique(a)) == 45
     s = la.rand_sparse(spark, (40, 40), 16, 0.1, 1, 5).to_numpy()
     assert 0.05 < (s > 0).mean() < 0.16 and set(np.unique(s)) <= set(range(6))
+
+
+def test_inverse_and_lu_need_no_leading_pivots(spark):
+    r = np.random.default_rng(2)
+    swap = np.array([[0.0, 1.0], [1.0, 0.0]])
+    big = r.normal(size=(9, 9))
+    big[0, 0] = 0.0
+    for x, side in ((swap, 1), (big, 4), (big[::-1], 2)):
+        t = from_numpy(spark, x, side)
+        assert np.allclose(la.inverse(t).to_numpy() @ x, np.eye(len(x)), atol=1e-8)
+        order, lower, upper = la.lu_pivoted(t)
+        low, up = lower.to_numpy(), upper.to_numpy()
+        assert np.allclose(low @ up, x[order]) and np.allclose(low, np.tril(low)) and np.allclose(up, np.triu(up))
+        assert np.abs(low).max() <= 1 + 1e-12
+    with pytest.raises(ZeroDivisionError):
+        la.lu_pivoted(from_numpy(spark, np.ones((3, 3)), 2))
+
+
+def test_gathers_reshape_and_diagonals(spark, ab):
+    a, ma, ta, *_ = ab
+    close(cells(la.gather_rows(ta, 1, 3, 4)), expect(a[1:11:3], ma[1:11:3]))
+    rows = [(2 + 5 * k) % 13 for k in range(13)]
+    close(cells(la.gather_rows(ta, 2, 5, 13)), expect(a[rows], ma[rows]))
+    close(cells(la.reshape(ta, 4, 26)), expect(a.reshape(4, 26), ma.reshape(4, 26)))
+    v = np.arange(8) + 0.5
+    b, mb = a.copy(), ma.copy()
+    b[range(8), range(8)], mb[range(8), range(8)] = v, True
+    close(cells(la.set_diag(ta, from_numpy(spark, v, 4))), expect(b, mb))
+    assert np.array_equal(la.eye(spark, 5, 2).to_numpy(), np.eye(5)) and not la.zeros(spark, (3, 5), 2).to_numpy().any()
+
+
+def test_totals_of_means_and_bits(spark):
+    x = np.array([[5.0, 6.0], [12.0, 3.0]])
+    t = from_numpy(spark, x, 1)
+    assert la.total(t, "mean").first()[0] == 6.5 and la.total(t, "bitor").first()[0] == 15 and la.total(t, "bitand").first()[0] == 0
+    assert cells(la.row_reduce(t, "bitxor")) == {(0,): 3.0, (1,): 15.0}
+
+
+@pytest.mark.parametrize("plan", ["auto", "gbj", "gbj_grid", "join_reduce"])
+def test_chains_are_paired(spark, ab, plan):
+    from tilecomp.plan import comp, explain
+
+    a, ma, ta, b, mb, tb = ab
+    text = "tiled(13, 13)[ ((i, j), sum(x * y * z) / 2) for ((i, k), x) in A for ((l, kk), y) in B for ((ll, j), z) in C if k == kk if l == ll group by (i, j) ]"
+    c = np.arange(169.0).reshape(13, 13)
+    tc = from_numpy(spark, c, 4)
+    x, y = np.where(ma, a, 0), np.where(mb, b, 0)
+    held = (((ma.astype(int) @ mb.T.astype(int)) > 0).astype(int) @ np.ones((13, 13), int)) > 0
+    close(cells(comp(text, spark, plan, A=ta, B=tb, C=tc)), expect(x @ y.T @ c / 2, held))
+    assert "a product" in explain(text, plan, spark, A=ta, B=tb, C=tc)
+
+
+def test_what_would_go_wrong_is_refused(spark, ab):
+    from tilecomp.lang.ast import ComprehensionError
+    from tilecomp.plan import choose, comp
+
+    ta = ab[2]
+    twice = spark.createDataFrame([(0, 0, 1.0), (0, 0, 2.0)], "i0 long, i1 long, v double")
+    with pytest.raises(Exception, match="two cells have one index"):
+        Tiled.build(twice, (2, 2), 2).lift().collect()
+    with pytest.raises(ComprehensionError):
+        comp("matrix(100000, 100000)[ ((i, j), x) for ((i, j), x) in A ]", spark, A=ta)
+    got = comp("tiled(13, 8)[ ((i, j), c + 1) for ((i, j), x) in A group by (i, j) let c = sum(x) ]", spark, A=ta)
+    close(cells(got), {k: v + 1 for k, v in cells(ta).items()})
+    old, choose.BROADCAST_BYTES = choose.BROADCAST_BYTES, 1
+    try:
+        with pytest.raises(ComprehensionError):
+            la.matmul(ta, ta, "broadcast", transpose_a=True)
+    finally:
+        choose.BROADCAST_BYTES = old

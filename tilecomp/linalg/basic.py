@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -43,12 +44,12 @@ def densify(a: Tiled, fill: float = 0.0) -> Tiled:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for r in b.to_pylist():
-                tile = tuple(r[k] for k in keys)
-                if r["cells"] is None:
+            for i in range(b.num_rows):
+                tile, cells = tuple(b.column(k)[i].as_py() for k in range(rank)), b.column(rank)
+                if not cells[i].is_valid:
                     x, mask = np.full(shape, fill), np.zeros(shape, bool)
                 else:
-                    x, mask = np.reshape(r["cells"], shape), unbits(r["mask"], shape)
+                    x, mask = blocks(cells.slice(i, 1), shape)[0], unbits(b.column(rank + 1)[i].as_py(), shape)
                     mask = within(tile, dims, n) if mask is None else mask
                 yield tile_batch([(*tile, np.where(mask, x, np.where(within(tile, dims, n), fill, 0.0)), None)], rank)
 
@@ -119,8 +120,11 @@ def total(a: Tiled, monoid: str = "sum", expr: str = "x") -> DataFrame:
     from tilecomp.lang.monoids import MONOIDS
     from tilecomp.lang.parser import parse
 
+    if monoid == "mean":
+        both = total(a, "sum", expr).select(F.col("v").alias("s")).crossJoin(total(a, "count", expr).select(F.col("v").alias("n")))
+        return both.select(F.when(F.col("n") > 0, F.col("s") / F.col("n")).alias("v"))
     m, e, shape, rank, dims, n = MONOIDS[monoid], parse(f"bag[ {expr} ]").head, a.shape, a.rank, a.dims, a.side
-    if m.ufunc is None:
+    if m.ufunc is None or monoid.startswith("bit"):
         return comp(f"{monoid}[ {expr} for ({', '.join(f'i{k}' for k in range(rank))}, x) in A ]", _spark(a), A=a)
     truth = m.ufunc in (np.logical_and, np.logical_or)
 
@@ -207,6 +211,53 @@ def concat(a: Tiled, b: Tiled, axis: int = 0) -> Tiled:
     return add(wide, moved.with_df(moved.df, complete=False))
 
 
+def gather_rows(a: Tiled, start: int, step: int, count: int) -> Tiled:
+    """Row k of the result is row start + k * step, which wraps at the end. Without wrap only blocks in reach are read."""
+    n, m = a.dims
+    if step <= 0 or start < 0 or start + (count - 1) * step >= n:
+        rows = [(start + k * step) % n for k in range(count)]
+        if len(set(rows)) < count:
+            raise ValueError("a row would be needed twice")
+        back = pow(step % n, -1, n) if math.gcd(step, n) == 1 else None
+        if back is None:
+            raise ValueError("a wrapping gather needs a step without a common factor with the number of rows")
+        return comp(f"tiled({count}, {m})[ ((((i - {start}) * {back}) % {n}, j), x) for ((i, j), x) in A if ((i - {start}) * {back}) % {n} < {count} ]", _spark(a), "routing", A=a)
+    near = a.df.where(F.col("t0").between(start // a.side, (start + (count - 1) * step) // a.side))
+    return comp(f"tiled({count}, {m})[ (((i - {start}) // {step}, j), x) for ((i, j), x) in A if i >= {start} and (i - {start}) % {step} == 0 ]", _spark(a), "routing", A=a.with_df(near))
+
+
+def reshape(a: Tiled, rows: int, cols: int) -> Tiled:
+    """The same cells in row-major order under other dimensions."""
+    n, m = a.dims
+    if n * m != rows * cols:
+        raise ValueError(f"{a.dims} does not reshape to {(rows, cols)}")
+    return comp(f"tiled({rows}, {cols})[ (((i * {m} + j) // {cols}, (i * {m} + j) % {cols}), x) for ((i, j), x) in A ]", _spark(a), "routing", A=a)
+
+
+def set_diag(a: Tiled, v: Tiled) -> Tiled:
+    """``a`` with the vector on its main diagonal; only blocks on the diagonal meet it."""
+    n, side, dims, shape = min(a.dims), a.side, a.dims, a.shape
+    chunks = v.df.select(F.col("t0").alias("d_t0"), F.col("cells").alias("d_cells"), F.col("mask").alias("d_mask"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for r in range(b.num_rows):
+                tile = (b.column(0)[r].as_py(),) * 2
+                x, mask = np.zeros(shape), np.zeros(shape, bool)
+                if b.column(1)[r].is_valid:
+                    x, mask = blocks(b.column(1).slice(r, 1), shape)[0].copy(), unbits(b.column(2)[r].as_py(), shape)
+                    mask = within(tile, dims, side).copy() if mask is None else mask
+                k = np.arange(min(side, n - tile[0] * side))
+                own = unbits(b.column(4)[r].as_py(), (side,))
+                k = k if own is None else k[own[k]]
+                x[k, k], mask[k, k] = blocks(b.column(3).slice(r, 1), (side,))[0][k], True
+                yield tile_batch([(*tile, np.where(mask, x, 0.0), slim(mask, tile, dims, side))], 2)
+
+    met = chunks.join(a.df.where("t0 = t1"), F.col("t0") == F.col("d_t0"), "left").select("d_t0", "cells", "mask", "d_cells", "d_mask")
+    alone = a.df.where("t0 = t1").join(chunks, F.col("t0") == F.col("d_t0"), "left_anti")
+    return Tiled(a.df.where("t0 <> t1").unionByName(alone).unionByName(met.mapInArrow(run, tile_schema(2))), dims, side, a.complete)
+
+
 def diag(a: Tiled) -> Tiled:
     """The main diagonal; only blocks on it are read."""
     n = min(a.dims)
@@ -234,6 +285,14 @@ def fill(spark: SparkSession, dims: tuple[int, ...], side: int, f: Callable) ->
     return generate(spark, dims, side, f)
 
 
+def zeros(spark: SparkSession, dims: tuple[int, ...], side: int) -> Tiled:
+    return generate(spark, dims, side, lambda *ix: np.float64(0.0))
+
+
+def eye(spark: SparkSession, n: int, side: int, scale: float = 1.0) -> Tiled:
+    return generate(spark, (n, n), side, lambda i, j: np.where(i == j, scale, 0.0))
+
+
 def ones(spark: SparkSession, dims: tuple[int, ...], side: int) -> Tiled:
     return generate(spark, dims, side, lambda *ix: np.float64(1.0))
 

@@ -134,6 +134,8 @@ class CoordPlanner:
         return self.finish(df, bound, head, c, raw)
 
     def aggregate(self, monoid: str, e: Column) -> Column:
+        if monoid.startswith("bit"):
+            e = e.cast("long")
         if not self.lists or monoid not in ("sum", "prod", "min", "max", "count"):
             return MONOIDS[monoid].column(e)
         # the costly form: whole lists are shuffled, then folded
@@ -163,7 +165,7 @@ class CoordPlanner:
             if c.total == "mean":
                 return df.agg(F.avg(v).alias("v"))
             m = MONOIDS[c.total]
-            got = m.column(v)
+            got = m.column(v.cast("long") if c.total.startswith("bit") else v)
             if m.name != "list":
                 got = F.coalesce(got, F.lit(m.identity))
             return df.agg(got.alias("v"))

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from tilecomp.kernels.arrow import blocks, slim, tile_batch, tile_schema, unbits, within
 from tilecomp.lang.exprs import to_numpy
-from tilecomp.plan.tiles import Shape, bounds, fast_product, key_classes, merge_partials, oriented, partial_batch, partial_schema, product_of, reduced
+from tilecomp.plan.tiles import Shape, extent_of, fast_product, key_classes, merge_partials, oriented, partial_batch, partial_schema, product_of, reduced
 from tilecomp.storage.arrays import Tiled
 
 
@@ -36,14 +36,13 @@ class _Kernel:
 
     def block(self, side: int, t: int, k: int, cells: np.ndarray, mask: bytes | None) -> tuple[np.ndarray, np.ndarray | None]:
         x, n = self.s.inputs[side], self.n
-        at = {self.keyed[side]: t, self.shared: k}
         m = unbits(mask, (n, n))
-        m = bounds(tuple(at[a] for a in x.axes), tuple(self.s.extent[a] for a in x.axes), n) if m is None else m
         first = self.keyed[0] if side == 0 else self.shared
         return oriented(cells.reshape(n, n), x.axes, first), m if m is None else oriented(m, x.axes, first)
 
-    def add(self, held: dict, key: tuple[int, int], a, b) -> None:
-        v, mask = product_of(self.s, a[0], b[0], a[1], b[1], self.fast)
+    def add(self, held: dict, key: tuple[int, int], k: int, a, b) -> None:
+        tile = {self.keyed[0]: key[0], self.shared: k, self.keyed[1]: key[1]}
+        v, mask = product_of(self.s, a[0], b[0], a[1], b[1], self.fast, tuple(extent_of(self.s, tile, c) for c in tile))
         if key in held:
             old = held[key]
             held[key] = (np.asarray(self.ufunc(old[0], v), float), old[1] | mask)
@@ -82,7 +81,7 @@ def gbj(s: Shape, dims: tuple[int, ...]) -> Tiled:
         for i, (k, m) in enumerate(zip(x["a_k"].to_pylist(), x["a_mask"].to_pylist(), strict=True)):
             if k in by_k:
                 cells = blocks(x["a_cells"].slice(i, 1), (n * n,))[0]
-                kern.add(held, at, kern.block(0, at[0], k, cells, m), by_k[k])
+                kern.add(held, at, k, kern.block(0, at[0], k, cells, m), by_k[k])
         out = list(kern.finish(held))
         return pa.Table.from_batches([tile_batch(out, 2)])
 
@@ -131,7 +130,7 @@ def grid(s: Shape, dims: tuple[int, ...], p: int, q: int, splits: int = 1) -> Ti
                     panel.append((t, (own[0].copy(), None if own[1] is None else own[1].copy())))
                 else:
                     for row, a in panel:
-                        kern.add(held, (row, t), a, own)
+                        kern.add(held, (row, t), k, a, own)
         yield from close()
 
     if splits > 1:

@@ -118,6 +118,8 @@ def analyse(c: Comp, arrays: dict[str, object], numbers: dict[str, object]) -> S
         aggs, value = normalize_group(value, lifted)
         if any(MONOIDS[m].ufunc is None for _, m, _ in aggs):
             raise NotTiled("a reduction that is not of numbers")
+        if any(m.startswith("bit") for _, m, _ in aggs):
+            raise NotTiled("a reduction of bits, where blocks hold doubles")
     return Shape(inputs, classes, {k: extent[k] for k in set(classes.values())}, conds, key, value, group, numbers, aggs, {m: (MONOIDS[m].ufunc, MONOIDS[m].identity) for _, m, _ in aggs})
 
 
@@ -365,24 +367,42 @@ def fast_product(s: Shape, order: list[str], rank: int) -> bool:
     return isinstance(e, BinOp) and e.op == "*" and isinstance(e.left, Var) and isinstance(e.right, Var) and {e.left.name, e.right.name} == set(names)
 
 
-def bounds(tile: tuple[int, ...], dims: tuple[int, ...], n: int) -> np.ndarray | None:
-    """The cells within bounds, or None if all are."""
-    return None if all((t + 1) * n <= d for t, d in zip(tile, dims, strict=True)) else within(tile, dims, n)
-
-
 def oriented(x: np.ndarray, axes: list[str], first: str) -> np.ndarray:
     return x if axes[0] == first else x.T
 
 
-def product_of(s: Shape, a: np.ndarray, b: np.ndarray, ma: np.ndarray | None, mb: np.ndarray | None, fast: bool) -> tuple[np.ndarray, np.ndarray]:
-    """One pair of blocks, left as (row, k) and right as (k, column): partial result and its cells that got a value."""
-    if fast and ma is None and mb is None:
-        return a @ b, np.ones((a.shape[0], b.shape[1]), bool)
+def extent_of(s: Shape, tile: dict[str, int], a: str) -> int:
+    """How many of a block's indices along a class lie within bounds."""
+    return max(0, min(s.side, s.extent[a] - tile[a] * s.side))
+
+
+def product_of(s: Shape, a: np.ndarray, b: np.ndarray, ma: np.ndarray | None, mb: np.ndarray | None, fast: bool, rect: tuple[int, int, int]) -> tuple[np.ndarray, np.ndarray]:
+    """One pair of blocks, left as (row, k) and right as (k, column): partial result and its cells that got a value.
+
+    ``rect``: the rows, reduced indices and columns within bounds; only those are
+    multiplied. Masks are those stored; presence is only multiplied if both have one.
+    """
+    n, (h, k, w) = s.side, rect
+    cut = lambda x, p, q: None if x is None else x[:p, :q]
+    v, mask = _rectangle(s, a[:h, :k], b[:k, :w], cut(ma, h, k), cut(mb, k, w), fast)
+    if (h, w) == (n, n):
+        return v, mask
+    unit = 0.0 if fast else float(s.monoids[s.aggs[0][1]][1])
+    out, held = np.full((n, n), unit), np.zeros((n, n), bool)
+    out[:h, :w], held[:h, :w] = v, mask
+    return out, held
+
+
+def _rectangle(s: Shape, a: np.ndarray, b: np.ndarray, ma: np.ndarray | None, mb: np.ndarray | None, fast: bool) -> tuple[np.ndarray, np.ndarray]:
+    shape = (a.shape[0], b.shape[1])
+    if ma is None or mb is None:
+        mask = np.broadcast_to((ma.any(1)[:, None] if ma is not None else mb.any(0)[None, :] if mb is not None else np.full((1, 1), a.shape[1] > 0)), shape)
+    else:
+        mask = (ma.astype(np.float32) @ mb.astype(np.float32)) > 0
+    if fast:
+        return (a if ma is None else np.where(ma, a, 0.0)) @ (b if mb is None else np.where(mb, b, 0.0)), mask
     ma = np.ones(a.shape, bool) if ma is None else ma
     mb = np.ones(b.shape, bool) if mb is None else mb
-    mask = (ma.astype(np.float32) @ mb.astype(np.float32)) > 0
-    if fast:
-        return np.where(ma, a, 0.0) @ np.where(mb, b, 0.0), mask
     _, m, e = s.aggs[0]
     u, unit = s.monoids[m]
     out = np.full(mask.shape, float(unit))
@@ -413,9 +433,9 @@ def reduced(s: Shape, dims: tuple[int, ...], broadcast: int | None = None) -> Ti
                     masks = []
                     for k, (z, first) in enumerate(((x, keyed[0]), (y, shared))):
                         w = unbits(b.column(m + 2 * k + 1)[r].as_py(), (n, n))
-                        w = bounds(tuple(tiles[a][r] for a in z.axes), tuple(s.extent[a] for a in z.axes), n) if w is None else w
                         masks.append(w if w is None else oriented(w, z.axes, first))
-                    v, mask = product_of(s, oriented(cells[0][r], x.axes, keyed[0]), oriented(cells[1][r], y.axes, shared), *masks, fast)
+                    rect = tuple(extent_of(s, {a: tiles[a][r] for a in s.order}, a) for a in (keyed[0], shared, keyed[1]))
+                    v, mask = product_of(s, oriented(cells[0][r], x.axes, keyed[0]), oriented(cells[1][r], y.axes, shared), *masks, fast, rect)
                     held.add(tuple(tiles[a][r] for a in keyed), (v,), mask)
             else:
                 for r in rows(s, b, order):

@@ -273,15 +273,9 @@ for _name, (_column, _sql) in _MONOIDS.items():
     QUERIES[f"monoid_{_name}"], ORACLE_SQL[f"monoid_{_name}"] = _monoid(_column), f"select k, {_sql} v from ({_NN}) z group by k"
 
 
-@op("select l_partkey % 2000 k, round(product(1 + l_discount / 100), 6) v from lineitem where l_partkey < 50 group by 1")
-def monoid_prod(spark, d):
-    li = load(spark, d, "lineitem").where("l_partkey < 50")
-    return li.groupBy((F.col("l_partkey") % 2000).alias("k")).agg(F.round(F.product(1 + F.col("l_discount") / 100), 6).alias("v"))
-
-
 @op("select l_partkey k, round(product(1 + l_discount / 100), 6) v from lineitem group by 1")
 def monoid_prod_by_part(spark, d):
-    """``monoid_prod`` over all rows; a part has few, so no product overflows as the table grows."""
+    """A part has few rows, so no product overflows as the table grows."""
     return load(spark, d, "lineitem").groupBy(F.col("l_partkey").alias("k")).agg(F.round(F.product(1 + F.col("l_discount") / 100), 6).alias("v"))
 
 
@@ -397,27 +391,8 @@ def topk_per_row(spark, d):
     return q.withColumn("r", r).where("r <= 3").select("i", "j", "v")
 
 
-def _sets(method: str):
-    def run(spark, d):
-        c = load(spark, d, "customer").select(F.col("c_nationkey").alias("k"))
-        s = load(spark, d, "supplier").where("s_nationkey < 20").select(F.col("s_nationkey").alias("k"))
-        return getattr(c, method)(s)
-
-    return run
-
-
-for _name, _method, _sql in (("set_union_all", "unionAll", "union all"), ("set_intersect", "intersect", "intersect"), ("set_intersect_all", "intersectAll", "intersect all"), ("set_except", "subtract", "except"), ("set_except_all", "exceptAll", "except all")):
-    QUERIES[_name] = _sets(_method)
-    ORACLE_SQL[_name] = f"select c_nationkey k from customer {_sql} select s_nationkey from supplier where s_nationkey < 20"
-
-
-@op("select c_nationkey k from customer union select s_nationkey from supplier where s_nationkey < 20")
-def set_union(spark, d):
-    return _sets("union")(spark, d).distinct()
-
-
 def _key_sets(method: str):
-    """Set queries over whole tables, whose keys differ by themselves and repeat."""
+    """Set queries over whole tables; their keys differ by themselves and repeat."""
 
     def run(spark, d):
         x = load(spark, d, "lineitem").select(F.col("l_partkey").alias("k"))

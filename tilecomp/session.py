@@ -19,4 +19,7 @@ def reach(spark: SparkSession) -> SparkSession:
     paths = [p for p in env.get("PYTHONPATH", "").split(os.pathsep) if p]
     if root not in paths:
         env["PYTHONPATH"] = os.pathsep.join([root, *paths])
+    for name in ("OMP_NUM_THREADS", "OPENBLAS_NUM_THREADS", "MKL_NUM_THREADS"):
+        if name not in env and name not in os.environ:  # a task's kernels use the cores that the task was given
+            env[name] = spark.conf.get("spark.task.cpus", "1")
     return spark

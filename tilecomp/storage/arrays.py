@@ -127,6 +127,8 @@ class Tiled:
             out, mask = np.zeros(side**rank), np.zeros(side**rank, bool)
             at = table["pos"].to_numpy()
             out[at], mask[at] = table["v"].to_numpy(), True
+            if mask.sum() != len(at):
+                raise ValueError("two cells have one index")
             full = (mask.reshape(shape) | ~within(tile, dims, side)).all()
             return pa.table({**{k: [t] for k, t in zip(keys, tile, strict=True)}, "cells": lists(out[None]), "mask": pa.array([None if full else bits(mask)], pa.binary())})
 

@@ -26,6 +26,7 @@ GRAM = with_("qty", "select x.j i, y.j j, sum(x.v*y.v) v from qty x join qty y o
 RESIDUAL = "with " + ", ".join(f"{n} as ({ARRAYS[n]})" for n in ("rate", "p0", "q0")) + ", pq as (select p0.i, q0.j, sum(p0.v*q0.v) v from p0 join q0 on p0.r=q0.r group by 1,2), e as (select pq.i, pq.j, coalesce(rate.v,0)-pq.v v from pq left join rate on rate.i=pq.i and rate.j=pq.j)"
 NEW_P = RESIDUAL + ", eq as (select e.i, q0.r, sum(e.v*q0.v) v from e join q0 on e.j=q0.j group by 1,2), pn as (select p0.i, p0.r, p0.v + 0.002*(2*eq.v - 0.02*p0.v) v from p0 join eq on p0.i=eq.i and p0.r=eq.r)"
 SMOOTH = "select t.i i, u.j j, round({f},4) v from (select cast(n_nationkey as bigint) i from nation) t cross join (select cast(n_nationkey as bigint) j from nation) u join nn n on n.i between t.i-1 and t.i+1 and n.j between u.j-1 and u.j+1 group by 1,2"
+SHIFTED = "with " + f"nn as ({ARRAYS['nn']}), g as (select cast(x.i as bigint) i, cast(y.j as bigint) j, coalesce(nn.v, 0) v from (select unnest(range(25)) i) x cross join (select unnest(range(25)) j) y left join nn on nn.i=x.i and nn.j=y.j), s as (select greatest(max(v), 0) * 25 s from g), m as (select i, j, v + case when i=j then s else 0 end v from g, s) "
 ADD = with_("a b", "select coalesce(a.i,b.i) i, coalesce(a.j,b.j) j, coalesce(a.v,0)+coalesce(b.v,0) v from a full outer join b on a.i=b.i and a.j=b.j")
 ROW_SUMS = with_("qty", "select i, sum(v) v from qty group by 1")
 
@@ -39,7 +40,7 @@ METHODS: dict[str, str] = {
     "hadamard_tiled": with_("a b", "select a.i, a.j, a.v*b.v v from a join b on a.i=b.i and a.j=b.j"),
     "map_cells": with_("qty", "select i, j, v*2+1 v from qty"),
     "transpose_filter_inc": with_("qty", "select j i, i j, v+1 v from qty where v>10"),
-    **dict.fromkeys(("matmul_coord", "matmul_join_reduce", "matmul_gbj", "matmul_gbj_grid", "matmul_gbj_3d", "matmul_broadcast", "matmul_gbj_coord", "matmul_group_list", "matmul_blockmatrix", "matmul_rdd", "sparse_tile_matmul"), GRAM),
+    **dict.fromkeys(("matmul_coord", "matmul_join_reduce", "matmul_gbj", "matmul_gbj_grid", "matmul_gbj_3d", "matmul_broadcast", "matmul_gbj_coord", "matmul_group_list", "matmul_blockmatrix", "matmul_rdd", "matmul_rdd_cogroup", "sparse_tile_matmul"), GRAM),
     "matmul_rate_qty": with_("rate qty", "select r.i i, q.j j, sum(r.v*q.v) v from rate r join qty q on r.j=q.i group by 1,2"),
     "gram_embeddings": with_("emb", "select x.j i, y.j j, round(sum(x.v*y.v),6) + 0.0 v from emb x join emb y on x.i=y.i group by 1,2"),
     "matvec": with_("qty", "select q.i, sum(q.v*(s.s_suppkey+1)) v from qty q join supplier s on q.j=s.s_suppkey group by 1"),
@@ -73,6 +74,16 @@ METHODS: dict[str, str] = {
     "factorize_error": RESIDUAL + " select round(sqrt(sum(v*v)),4) fro, round(max(abs(v)),6) mx from e",
     "factorize_P": NEW_P + " select i, cast(r as bigint) r, round(v, 6) v from pn",
     "factorize_Q": NEW_P + ", ep as (select e.j, pn.r, sum(e.v*pn.v) v from e join pn on e.i=pn.i group by 1,2) select q0.j, cast(q0.r as bigint) r, round(q0.v + 0.002*(2*ep.v - 0.02*q0.v), 4) v from q0 join ep on q0.j=ep.j and q0.r=ep.r",
+    **dict.fromkeys(("lu_product", "lu_pivoted_product"), SHIFTED + "select i, j, round(v, 3) + 0.0 v from m"),
+    "inverse_product": "select cast(i as bigint) i, cast(j as bigint) j, case when i=j then 1.0::double else 0.0::double end v from (select unnest(range(25)) i) x cross join (select unnest(range(25)) j) y",
+    "matmul_chain": with_("qty", "select g.i, z.i j, sum(g.v*z.v) v from (select x.j i, y.j l, sum(x.v*y.v) v from qty x join qty y on x.i=y.i group by 1,2) g join qty z on g.l=z.j group by 1,2"),
+    "reshape_matrix": with_("eu", "select (i*31+j) // n.n i, (i*31+j) % n.n j, v from eu, (select max(user_id)+1 n from events) n"),
+    "gather_rows": with_("eu", "select (i-1)//3 i, j, v from eu where i>=1 and (i-1) % 3 = 0"),
+    "set_diagonal": with_("nn", "select i, j, v from nn where i<>j union all select k, k, cast(k+1 as double) from (select cast(unnest(range(25)) as bigint) k) z"),
+    "identity_product": with_("nn", "select i, j, v from nn"),
+    "add_blockmatrix": f"select * from ({ADD}) z where v <> 0",
+    "subtract_blockmatrix": "select * from (" + ADD.replace("+coalesce(b.v", "-coalesce(b.v") + ") z where v <> 0",
+    "transpose_blockmatrix": with_("a", "select j i, i j, v from a"),
     **dict.fromkeys(("tiled_roundtrip", "retile_roundtrip", "packed_roundtrip", "sparse_roundtrip", "array_store_roundtrip", "triples_text", "table_to_matrix"), with_("qty", "select i, j, v from qty")),
     "storage_footprint": with_("qty", "select cast(count(*) as bigint) cells, cast(count(*)*24 as bigint) pair_bytes, cast(count(distinct (i//64)*100000 + j//64) as bigint) tiles, cast(count(distinct (i//64)*100000 + j//64)*8*64*64 as bigint) tile_bytes from qty"),
     "gbj_replication_count": with_("qty", "select cast(count(distinct (i//64)*100000 + j//64) * ((select max(s_suppkey) from supplier)//64 + 1) as bigint) left_copies, cast(count(distinct (i//64)*100000 + j//64) * ((select max(s_suppkey) from supplier)//64 + 1) as bigint) right_copies from qty"),

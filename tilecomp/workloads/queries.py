@@ -386,6 +386,79 @@ def lu_residual(spark, d):
     return la.total(off, "max", "abs(x)").crossJoin(la.total(a, "max", "abs(x)").toDF("top")).select((F.col("v") / F.col("top") < 1e-9).alias("ok"))
 
 
+@query
+def lu_product(spark, d):
+    """The factors' product, which is the matrix again."""
+    return cells(la.matmul(*la.lu(_shifted_nn(spark, d))), digits=3)
+
+
+@query
+def lu_pivoted_product(spark, d):
+    """The same for the matrix with its rows turned round, whose corner is no pivot; rows go back to where they were."""
+    a = la.reverse(_shifted_nn(spark, d))
+    order, lower, upper = la.lu_pivoted(store.written_array(a, "nn"))
+    back = F.broadcast(spark.createDataFrame(list(enumerate(order)), "k long, row long"))
+    rows = la.matmul(lower, upper).lift().join(back, F.col("i0") == F.col("k"))
+    return rows.select((F.lit(a.dims[0] - 1) - F.col("row")).alias("i"), F.col("i1").alias("j"), (F.round("v", 3) + 0.0).alias("v"))
+
+
+@query
+def inverse_product(spark, d):
+    a = _shifted_nn(spark, d)
+    return cells(la.matmul(la.inverse(a), a), digits=6)
+
+
+@query
+def matmul_chain(spark, d):
+    """Three matrices in one comprehension; the cheapest pair goes first, so both products are group-by-joins."""
+    q = cat.tiled(cat.qty(spark, d))
+    n, m = q.dims
+    text = f"tiled({m}, {n})[ ((i, j), sum(x * y * z)) for ((k, i), x) in A for ((kk, l), y) in B for ((j, ll), z) in C if k == kk if l == ll group by (i, j) ]"
+    return cells(comp(text, spark, A=q, B=q, C=q))
+
+
+@query
+def reshape_matrix(spark, d):
+    return cells(la.reshape(cat.tiled(cat.eu(spark, d), 16), 31, cat.count_of(spark, d, "events", "user_id")))
+
+
+@query
+def gather_rows(spark, d):
+    """Every third row from the second on."""
+    eu = cat.tiled(cat.eu(spark, d), 16)
+    return cells(la.gather_rows(eu, 1, 3, (eu.dims[0] - 2) // 3 + 1))
+
+
+@query
+def set_diagonal(spark, d):
+    t = cat.tiled(cat.nn(spark, d), 7)
+    v = la.fill(spark, (25,), 7, lambda i: i + 1.0)
+    return cells(la.set_diag(t, v))
+
+
+@query
+def identity_product(spark, d):
+    t = cat.tiled(cat.nn(spark, d), 7)
+    return cells(la.matmul(la.eye(spark, 25, 7), t))
+
+
+@query
+def matmul_rdd_cogroup(spark, d):
+    t = _qty(spark, d)
+    return cells(rdd.cogroup_matmul(la.transpose(t), t)).where("v <> 0")
+
+
+def _block_matrices(f):
+    def run(spark, d):
+        a, b = (la.densify(cat.tiled(x(spark, d))) for x in (cat.qty_a, cat.qty_f))
+        return f(a, b).where("v <> 0").select(F.col("i0").alias("i"), F.col("i1").alias("j"), "v")
+
+    return run
+
+
+QUERIES |= {"add_blockmatrix": _block_matrices(block_matrix.add), "subtract_blockmatrix": _block_matrices(block_matrix.subtract), "transpose_blockmatrix": _block_matrices(lambda a, b: block_matrix.transpose(a))}
+
+
 @query
 def inverse_residual(spark, d):
     a = _shifted_nn(spark, d)
