@@ -44,7 +44,8 @@ BAND = 7
 BANDS = REGISTERS // BAND
 #: Standard errors of the likely similarity by which a pair may fall short before it is dropped.
 SLACK = 5.0
-BROADCAST_PAIRS = 20_000
+#: Rows of a table of at most four numbers each that may be broadcast.
+BROADCAST_ROWS = 500_000
 #: Members of a component or bucket in a block, on average.
 BLOCK = 1024
 #: Shingles of sets that a block keeps at hand.
@@ -220,7 +221,7 @@ class _Links:
         keys = classes.select("node", "regs").mapInArrow(_band_keys, "key long, node long")
         shared = written(keys.groupBy("key").agg(F.min("node").alias("pivot"), F.max("node").alias("last")).where("pivot < last"), "near-keys")
         self.members = written(keys.join(shared, "key"), "near-buckets")
-        inside = small(written(self.members.select("node").distinct(), "near-members"), BROADCAST_PAIRS)
+        inside = small(written(self.members.select("node").distinct(), "near-members"), BROADCAST_ROWS)
         self.held = written(classes.join(inside, "node", "left_semi").select("node", "rep", *IDENTITY, "regs"), "near-held")
         self.labels = self.held.select("node", F.col("node").alias("comp"))
         self.bodies = written(self._bodies(docs, repeats), "near-bodies")
@@ -228,7 +229,7 @@ class _Links:
     def _bodies(self, docs: DataFrame, repeats: bool) -> DataFrame:
         """(node, body) of every node in a bucket."""
         texts = docs.where("doc_id is not null").select("doc_id", "text")
-        want = small(self.held.select("node", F.col("rep").alias("doc_id"), *IDENTITY), BROADCAST_PAIRS)
+        want = small(self.held.select("node", F.col("rep").alias("doc_id"), *IDENTITY * repeats), BROADCAST_ROWS)
         if not repeats:
             return texts.mapInArrow(_compressed(None), "doc_id long, body binary").join(want, "doc_id").select("node", "body")
         texts = texts.mapInArrow(_compressed(self.k), "doc_id long, id_a long, id_b long, n_shingles long, body binary")
@@ -236,22 +237,22 @@ class _Links:
 
     def sift(self, pairs: DataFrame) -> DataFrame:
         """The pairs that are likely links."""
-        pairs = small(written(pairs, "near-pairs"), BROADCAST_PAIRS)
+        pairs = small(written(pairs, "near-pairs"), BROADCAST_ROWS)
         both = _ends(pairs, self.held, {"regs": "r", "n_shingles": "n"})
         return written(both.mapInArrow(_likely(self.percent), "a long, b long"), "near-likely")
 
     def confirm(self, pairs: DataFrame) -> None:
         """Confirms pairs on full sets and labels components anew."""
-        both = _ends(small(pairs, BROADCAST_PAIRS), self.bodies, {"body": "t"})
+        both = _ends(small(pairs, BROADCAST_ROWS), self.bodies, {"body": "t"})
         self.link(written(both.mapInArrow(_confirm(self.k, self.percent), "a long, b long"), "near-links"))
 
     def link(self, links: DataFrame) -> None:
         """Merges the components that confirmed links join."""
-        tops = _ends(small(links, BROADCAST_PAIRS), self.labels, {"comp": "c"}).select(F.col("c_a").alias("a"), F.col("c_b").alias("b")).where("a <> b").distinct()
+        tops = _ends(small(links, BROADCAST_ROWS), self.labels, {"comp": "c"}).select(F.col("c_a").alias("a"), F.col("c_b").alias("b")).where("a <> b").distinct()
         tops = written(tops, "near-merges")
         if tops.take(1):
             new = components(tops).select(F.col("node").alias("comp"), "component")
-            self.labels = written(self.labels.join(small(new, BROADCAST_PAIRS), "comp", "left").select("node", F.coalesce("component", "comp").alias("comp")), "near-labels")
+            self.labels = written(self.labels.join(small(new, BROADCAST_ROWS), "comp", "left").select("node", F.coalesce("component", "comp").alias("comp")), "near-labels")
 
     def pivots(self) -> None:
         """Each node meets the first and the last member of a bucket that it shares most buckets with."""
@@ -266,7 +267,7 @@ class _Links:
     def blocks(self, outer: DataFrame, inner: DataFrame, key: str) -> DataFrame:
         """Links between rows of ``outer`` and of ``inner`` with the same key, in blocks of bounded size; both have key, node, comp."""
         count = lambda df, name: df.groupBy(key).agg(F.ceil(F.count("*") / BLOCK).cast("int").alias(name))
-        sizes = small(written(count(outer, "os").join(count(inner, "is"), key), "near-sizes"), BROADCAST_PAIRS)
+        sizes = small(written(count(outer, "os").join(count(inner, "is"), key), "near-sizes"), BROADCAST_ROWS)
         own = lambda n: F.pmod(F.xxhash64("node"), F.col(n)).cast("int")
         every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
         rows = outer.join(sizes, key).select(key, own("os").alias("o"), every("is").alias("i"), F.lit(0).alias("side"), "node", "comp")
@@ -276,14 +277,14 @@ class _Links:
 
     def across(self) -> None:
         """Finds what links lie across components in mixed buckets."""
-        at = written(self.members.select("key", "node").join(small(self.labels, BROADCAST_PAIRS), "node"), "near-labelled")
+        at = written(self.members.select("key", "node").join(small(self.labels, BROADCAST_ROWS), "node"), "near-labelled")
         tally = at.groupBy("key", "comp").agg(F.count("*").alias("n")).groupBy("key").agg(F.count("*").alias("comps"), F.max(F.struct("n", "comp")).alias("m"))
         mixed = written(tally.where("comps > 1").select("key", F.col("m.comp").alias("main"), "comps"), "near-mixed")
-        outside = written(at.join(small(mixed, BROADCAST_PAIRS), "key").where("comp <> main"), "near-outside")
+        outside = written(at.join(small(mixed, BROADCAST_ROWS), "key").where("comp <> main"), "near-outside")
         if not outside.take(1):
             return
         outer = outside.select("main", "node", "comp").distinct()
-        mains = small(written(outside.select(F.col("main").alias("comp")).distinct(), "near-mains"), BROADCAST_PAIRS)
+        mains = small(written(outside.select(F.col("main").alias("comp")).distinct(), "near-mains"), BROADCAST_ROWS)
         inner = self.labels.join(mains, "comp", "left_semi").select(F.col("comp").alias("main"), "node", "comp")
         rest = outside.where("comps > 2").select("key", "node", "comp")
         self.link(written(self.blocks(outer, inner, "main").unionByName(self.blocks(rest, rest, "key")).distinct(), "near-links"))
@@ -307,7 +308,7 @@ def _resolved(docs: DataFrame, k: int, percent: int) -> tuple[DataFrame, bool]:
     found = sk.where("doc_id is not null and n_shingles > 0").groupBy(*IDENTITY).agg(F.min("doc_id").alias("rep"), F.first("regs").alias("regs"))
     classes = written(found.withColumn("node", F.monotonically_increasing_id()), "near-classes")
     tops = _Links(docs, classes, repeats, k, percent).run()
-    top = classes.select(*IDENTITY, "node", "rep").join(small(tops, BROADCAST_PAIRS), "node", "left").select(*IDENTITY, F.coalesce("comp", "node").alias("comp"), F.coalesce("top", "rep").alias("top"))
+    top = classes.select(*IDENTITY, "node", "rep").join(small(tops, BROADCAST_ROWS), "node", "left").select(*IDENTITY, F.coalesce("comp", "node").alias("comp"), F.coalesce("top", "rep").alias("top"))
     own = sk.select("doc_id", *IDENTITY).join(top, IDENTITY, "left")
     return own.select("doc_id", *IDENTITY, "comp", F.when(F.col("doc_id").isNotNull(), F.coalesce("top", "doc_id")).alias("component_id")), repeats
 
@@ -327,7 +328,7 @@ def keep_one(docs: DataFrame, k: int = 5, percent: int = PERCENT) -> DataFrame:
     rows, repeats = _resolved(docs, k, percent)
     rows = rows.where("doc_id is not null")
     if not repeats:
-        gone = small(written(rows.where("doc_id <> component_id").select("doc_id"), "near-gone"), BROADCAST_PAIRS)
+        gone = small(written(rows.where("doc_id <> component_id").select("doc_id"), "near-gone"), BROADCAST_ROWS)
         return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
     rows = written(rows.distinct(), "near-rows")
     stay = rows.where("doc_id = component_id and n_shingles > 0").groupBy("comp").agg(F.min(F.struct("doc_id", *IDENTITY)).alias("m")).select("m.*")
