@@ -482,21 +482,39 @@ def page_tag_matrix(spark, d):
     return load(spark, d, "pages").select("page_id", F.regexp_count("html", F.lit("<[a-zA-Z]")).cast("long").alias("tags"), F.regexp_count("html", F.lit("<p[ >]")).cast("long").alias("paragraphs"))
 
 
+@op("select true as near_tenth, true as same_again")
+def sample_rows(spark, d):
+    """A tenth of the rows by a hash of their key: the same rows in every run, however the table is split."""
+    li = load(spark, d, "lineitem", "l_orderkey", "l_linenumber")
+    draw = lambda: F.pmod(F.xxhash64("l_orderkey", "l_linenumber", F.lit(7)), F.lit(1 << 20)) < (1 << 20) // 10
+    first, second = li.where(draw()).agg(F.count("*").alias("n")), li.repartition(3).where(draw()).agg(F.count("*").alias("m"))
+    both = first.crossJoin(second).crossJoin(li.agg(F.count("*").alias("all")))
+    return both.select((F.col("n").between(0.08 * F.col("all"), 0.12 * F.col("all"))).alias("near_tenth"), (F.col("n") == F.col("m")).alias("same_again"))
+
+
+@op("select o_orderkey, md5(o_orderstatus || '|' || cast(o_orderkey as varchar)) h_md5, sha256(cast(o_custkey as varchar)) h_sha, cast(('0x' || substr(md5(cast(o_orderkey as varchar)), 1, 8)) as bigint) % 16 bucket from orders")
+def hash_functions(spark, d):
+    """Digests and a bucket that any engine gives alike."""
+    o = load(spark, d, "orders", "o_orderkey", "o_custkey", "o_orderstatus")
+    bucket = F.conv(F.substring(F.md5(F.col("o_orderkey").cast("string")), 1, 8), 16, 10).cast("long") % 16
+    return o.select("o_orderkey", F.md5(F.concat("o_orderstatus", F.lit("|"), F.col("o_orderkey").cast("string"))).alias("h_md5"), F.sha2(F.col("o_custkey").cast("string"), 256).alias("h_sha"), bucket.alias("bucket"))
+
+
 @op("select conv_id i, turn j, cast(sum(length(text)) as bigint) v from conversations group by 1,2")
 def conversation_turn_matrix(spark, d):
     return load(spark, d, "conversations").groupBy(F.col("conv_id").alias("i"), F.col("turn").alias("j")).agg(F.sum(F.length("text")).alias("v"))
 
 
-@op("with w as (select item_id, unnest(regexp_extract_all(lower(text), '[a-z]+')) t from benchmark), d as (select distinct item_id, t from w) select t, count(*) as items from d group by t having count(*) >= 2")
+@op("with w as (select item_id, unnest(regexp_extract_all(lower(text), '[a-z]+')) t from benchmark), d as (select distinct item_id, t from w) select t, count(*) as items from d group by t")
 def benchmark_term_overlap(spark, d):
     w = load(spark, d, "benchmark").select("item_id", F.explode(F.regexp_extract_all(F.lower("text"), F.lit("([a-z]+)"))).alias("t")).distinct()
-    return w.groupBy("t").agg(F.count("*").alias("items")).where("items >= 2")
+    return w.groupBy("t").agg(F.count("*").alias("items"))
 
 
-@op("with w as (select doc_id, unnest(regexp_extract_all(text, '[^\\x20\\x09-\\x0D]+')) t from documents) select doc_id, t, count(*) as v from w group by 1,2 having count(*) >= 5")
+@op("with w as (select doc_id, unnest(regexp_extract_all(text, '[^\\x20\\x09-\\x0D]+')) t from documents) select doc_id, t, count(*) as v from w group by 1,2")
 def doc_term_matrix(spark, d):
     w = load(spark, d, "documents").select("doc_id", F.explode(F.regexp_extract_all("text", F.lit(r"([^\x20\x09-\x0D]+)"))).alias("t"))
-    return w.groupBy("doc_id", "t").agg(F.count("*").alias("v")).where("v >= 5")
+    return w.groupBy("doc_id", "t").agg(F.count("*").alias("v"))
 
 
 # UDF surface
