@@ -111,6 +111,33 @@ def col_reduce(a: Tiled, monoid: str = "sum", plan: str = "auto") -> Tiled:
     return comp(f"block({a.dims[1]})[ (j, {monoid}(x)) for ((i, j), x) in A group by j ]", _spark(a), plan, A=a)
 
 
+#: Start and step of the folds that ``reduce_native`` offers.
+FOLDS = {"sum": (0.0, lambda x, y: x + y), "min": (math.inf, lambda x, y: F.least(x, y)), "max": (-math.inf, lambda x, y: F.greatest(x, y))}
+
+
+def reduce_native(a: Tiled, axis: int = 1, monoid: str = "sum") -> Tiled:
+    """Row (``axis`` 1) or column (0) reductions that never leave the JVM: a vector of each block, then Spark's vector summaries.
+
+    Only for matrices without absent cells; sum, min and max.
+    """
+    from pyspark.ml.functions import array_to_vector, vector_to_array
+    from pyspark.ml.stat import Summarizer
+
+    if a.rank != 2 or not a.complete or monoid not in FOLDS:
+        raise ValueError("needs a matrix without absent cells, and sum, min or max")
+    n, kept, (unit, step) = a.side, 1 - axis, FOLDS[monoid]
+    inside = F.least(F.lit(n), F.lit(a.dims[axis]) - F.col(f"t{axis}") * n).cast("int")
+    line = F.sequence(F.lit(0), F.lit(n - 1))
+    if axis == 1:
+        vector = F.transform(line, lambda r: F.aggregate(F.slice("cells", r * n + 1, inside), F.lit(unit), step))
+    else:
+        vector = F.transform(line, lambda c: F.aggregate(F.sequence(F.lit(0), inside - 1), F.lit(unit), lambda acc, r: step(acc, F.get("cells", r * n + c))))
+    # renamed at the end: a lambda would take t0 for an alias beside it
+    parts = a.df.select(f"t{kept}", array_to_vector(vector).alias("part"))
+    whole = parts.groupBy(f"t{kept}").agg(vector_to_array(getattr(Summarizer, monoid)(F.col("part"))).alias("cells"))
+    return Tiled(whole.select(F.col(f"t{kept}").alias("t0"), "cells", F.lit(None).cast("binary").alias("mask")), (a.dims[kept],), n, True)
+
+
 def total(a: Tiled, monoid: str = "sum", expr: str = "x") -> DataFrame:
     """One row: the reduction over present cells, the identity if there are none.
 

@@ -9,9 +9,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tilecomp.kernels.arrow import blocks, slim, tile_batch, tile_schema, unbits, within
+from tilecomp.kernels.arrow import blocks, indices, slim, tile_batch, tile_schema, unbits, within
 from tilecomp.lang.exprs import to_numpy
-from tilecomp.plan.tiles import Shape, extent_of, fast_product, key_classes, merge_partials, oriented, partial_batch, partial_schema, product_of, reduced
+from tilecomp.plan.tiles import Shape, extent_of, key_classes, merge_partials, oriented, own_conditions, partial_batch, partial_schema, product_of, reduced, sifted
 from tilecomp.storage.arrays import Tiled
 
 
@@ -32,30 +32,36 @@ class _Kernel:
     def __init__(self, s: Shape, dims: tuple[int, ...]):
         self.s, self.dims, self.n, self.keyed = s, dims, s.side, key_classes(s)
         self.shared = next(a for a in s.order if a not in self.keyed)
-        self.fast, self.ufunc = fast_product(s, None, 2), s.monoids[s.aggs[0][1]][0]
+        self.own, self.ufuncs = own_conditions(s), [s.monoids[m][0] for _, m, _ in s.aggs]
 
     def block(self, side: int, t: int, k: int, cells: np.ndarray, mask: bytes | None) -> tuple[np.ndarray, np.ndarray | None]:
         x, n = self.s.inputs[side], self.n
         m = unbits(mask, (n, n))
         first = self.keyed[0] if side == 0 else self.shared
-        return oriented(cells.reshape(n, n), x.axes, first), m if m is None else oriented(m, x.axes, first)
+        turned = oriented(cells.reshape(n, n), x.axes, first)
+        return turned, sifted(self.s, self.own[side], side, first, {self.keyed[side]: t, self.shared: k}, turned, m if m is None else oriented(m, x.axes, first))
 
     def add(self, held: dict, key: tuple[int, int], k: int, a, b) -> None:
         tile = {self.keyed[0]: key[0], self.shared: k, self.keyed[1]: key[1]}
-        v, mask = product_of(self.s, a[0], b[0], a[1], b[1], self.fast, tuple(extent_of(self.s, tile, c) for c in tile))
+        parts, mask = product_of(self.s, a[0], b[0], a[1], b[1], tuple(extent_of(self.s, tile, c) for c in tile))
         if key in held:
             old = held[key]
-            held[key] = (np.asarray(self.ufunc(old[0], v), float), old[1] | mask)
+            held[key] = (tuple(np.asarray(u(x, y), float) for u, x, y in zip(self.ufuncs, old[0], parts, strict=True)), old[1] | mask)
         else:
-            held[key] = (v, mask)
+            held[key] = (parts, mask)
+
+    def at(self, key: tuple[int, int]) -> dict[str, np.ndarray]:
+        """The group's variables in a block of the result."""
+        by = dict(zip(self.keyed, indices(key, self.n), strict=True))
+        return {v: by[self.s.classes[v]] for v in self.s.group}
 
     def finish(self, held: dict) -> Iterator[tuple]:
-        name = self.s.aggs[0][0]
-        for key, (v, mask) in held.items():
+        names = [a for a, _, _ in self.s.aggs]
+        for key, (parts, mask) in held.items():
             mask = mask & within(key, self.dims, self.n)
             if mask.any():
                 with np.errstate(all="ignore"):
-                    v = np.broadcast_to(np.asarray(to_numpy(self.s.value, dict(self.s.numbers) | {name: v}), float), mask.shape)
+                    v = np.broadcast_to(np.asarray(to_numpy(self.s.value, dict(self.s.numbers) | self.at(key) | dict(zip(names, parts, strict=True))), float), mask.shape)
                 yield (*key, np.where(mask, v, 0.0), slim(mask, key, self.dims, self.n))
 
 
@@ -109,8 +115,8 @@ def grid(s: Shape, dims: tuple[int, ...], p: int, q: int, splits: int = 1) -> Ti
 
         def close() -> Iterator[pa.RecordBatch]:
             if splits > 1:
-                for key, (v, mask) in held.items():
-                    yield partial_batch([(key, (v,), mask)], 2, 1)
+                for key, (parts, mask) in held.items():
+                    yield partial_batch([(key, parts, mask)], 2, len(s.aggs))
             else:
                 for row in kern.finish(held):
                     yield tile_batch([row], 2)
@@ -134,7 +140,7 @@ def grid(s: Shape, dims: tuple[int, ...], p: int, q: int, splits: int = 1) -> Ti
         yield from close()
 
     if splits > 1:
-        return merge_partials(both.mapInArrow(run, partial_schema(2, 1)), s, dims)
+        return merge_partials(both.mapInArrow(run, partial_schema(2, len(s.aggs))), s, dims)
     return Tiled(both.mapInArrow(run, tile_schema(2)), dims, n, partitioned=True)
 
 

@@ -298,18 +298,52 @@ def _parts(s: Shape, r: Row, order: list[str], rank: int) -> tuple[tuple[np.ndar
     return tuple(out), mask.any(axis=gone) if gone else mask
 
 
+def own_conditions(s: Shape) -> list[list[Expr]] | None:
+    """The conditions that each input can check alone; None if one needs several inputs."""
+    out: list[list[Expr]] = [[] for _ in s.inputs]
+    values = {x.value for x in s.inputs}
+    for e in s.conds:
+        names = [v for v in free_vars(e) if v in s.classes or v in values]
+        mine = next((k for k, x in enumerate(s.inputs) if all(v == x.value or s.classes.get(v) in x.axes for v in names)), None)
+        if mine is None:
+            return None
+        out[mine].append(e)
+    return out
+
+
+def sifted(s: Shape, conds: list[Expr], side: int, first: str, tile: dict[str, int], cells: np.ndarray, mask: np.ndarray | None) -> np.ndarray | None:
+    """The present cells of an input's block, oriented to start with ``first``, that meet the input's own conditions."""
+    if not conds:
+        return mask
+    x = s.inputs[side]
+    axes = x.axes if x.axes[0] == first else x.axes[::-1]
+    at = dict(zip(axes, indices(tuple(tile[a] for a in axes), s.side), strict=True))
+    env = dict(s.numbers) | {v: at[a] for v, a in s.classes.items() if a in at} | {x.value: cells}
+    keep = np.ones(cells.shape, bool) if mask is None else mask
+    with np.errstate(all="ignore"):
+        for e in conds:
+            keep = keep & to_numpy(e, env)
+    return keep
+
+
 def is_product(s: Shape) -> bool:
-    """Two arrays, one index of each equal and reduced, the key one index of either."""
+    """Two arrays, one index of each equal and reduced, the key one index of either; each condition on one of them."""
     k = key_classes(s)
-    if s.group is None or k is None or len(s.inputs) != 2 or len(k) != 2 or len(s.order) != 3 or s.conds or len(s.aggs) != 1:
+    if s.group is None or k is None or len(s.inputs) != 2 or len(k) != 2 or len(s.order) != 3 or not s.aggs:
         return False
     a, b = (x.axes for x in s.inputs)
-    return len(a) == len(b) == 2 and k[0] in a and k[1] in b and k[0] not in b and k[1] not in a and not (free_vars(s.aggs[0][2]) & set(s.classes))
+    if not (len(a) == len(b) == 2 and k[0] in a and k[1] in b and k[0] not in b and k[1] not in a):
+        return False
+    return not any(free_vars(e) & set(s.classes) for _, _, e in s.aggs) and own_conditions(s) is not None
+
+
+#: Cells of joined blocks that may be evaluated at once.
+JOINED_CELLS = 1 << 27
 
 
 def is_reduced(s: Shape) -> bool:
     k = key_classes(s)
-    return s.group is not None and k is not None and set(k) == {s.classes[v] for v in s.group} and len(s.order) <= 3
+    return s.group is not None and k is not None and set(k) == {s.classes[v] for v in s.group} and len(s.order) <= 3 and s.side ** len(s.order) <= JOINED_CELLS
 
 
 def partial_schema(rank: int, parts: int) -> str:
@@ -359,12 +393,10 @@ def merge_partials(df: DataFrame, s: Shape, dims: tuple[int, ...]) -> Tiled:
     return Tiled(df.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, tile_schema(rank)), dims, n, partitioned=True)
 
 
-def fast_product(s: Shape, order: list[str], rank: int) -> bool:
+def is_dot(s: Shape, monoid: str, e: Expr) -> bool:
     """A sum of products of two blocks that share one axis: the kernel is a matrix product."""
-    if not (is_product(s) and s.aggs[0][1] == "sum"):
-        return False
-    e, names = s.aggs[0][2], [x.value for x in s.inputs]
-    return isinstance(e, BinOp) and e.op == "*" and isinstance(e.left, Var) and isinstance(e.right, Var) and {e.left.name, e.right.name} == set(names)
+    names = {x.value for x in s.inputs}
+    return monoid == "sum" and isinstance(e, BinOp) and e.op == "*" and isinstance(e.left, Var) and isinstance(e.right, Var) and {e.left.name, e.right.name} == names
 
 
 def oriented(x: np.ndarray, axes: list[str], first: str) -> np.ndarray:
@@ -376,49 +408,57 @@ def extent_of(s: Shape, tile: dict[str, int], a: str) -> int:
     return max(0, min(s.side, s.extent[a] - tile[a] * s.side))
 
 
-def product_of(s: Shape, a: np.ndarray, b: np.ndarray, ma: np.ndarray | None, mb: np.ndarray | None, fast: bool, rect: tuple[int, int, int]) -> tuple[np.ndarray, np.ndarray]:
-    """One pair of blocks, left as (row, k) and right as (k, column): partial result and its cells that got a value.
+def product_of(s: Shape, a: np.ndarray, b: np.ndarray, ma: np.ndarray | None, mb: np.ndarray | None, rect: tuple[int, int, int]) -> tuple[tuple[np.ndarray, ...], np.ndarray]:
+    """One pair of blocks, left as (row, k) and right as (k, column): a partial result for each aggregate, and the cells that got a value.
 
     ``rect``: the rows, reduced indices and columns within bounds; only those are
     multiplied. Masks are those stored; presence is only multiplied if both have one.
     """
     n, (h, k, w) = s.side, rect
     cut = lambda x, p, q: None if x is None else x[:p, :q]
-    v, mask = _rectangle(s, a[:h, :k], b[:k, :w], cut(ma, h, k), cut(mb, k, w), fast)
+    parts, mask = _rectangle(s, a[:h, :k], b[:k, :w], cut(ma, h, k), cut(mb, k, w))
     if (h, w) == (n, n):
-        return v, mask
-    unit = 0.0 if fast else float(s.monoids[s.aggs[0][1]][1])
-    out, held = np.full((n, n), unit), np.zeros((n, n), bool)
-    out[:h, :w], held[:h, :w] = v, mask
-    return out, held
+        return tuple(parts), mask
+    held = np.zeros((n, n), bool)
+    held[:h, :w] = mask
+    wide = [np.full((n, n), float(s.monoids[m][1])) for _, m, _ in s.aggs]
+    for x, v in zip(wide, parts, strict=True):
+        x[:h, :w] = v
+    return tuple(wide), held
 
 
-def _rectangle(s: Shape, a: np.ndarray, b: np.ndarray, ma: np.ndarray | None, mb: np.ndarray | None, fast: bool) -> tuple[np.ndarray, np.ndarray]:
+def _rectangle(s: Shape, a: np.ndarray, b: np.ndarray, ma: np.ndarray | None, mb: np.ndarray | None) -> tuple[list[np.ndarray], np.ndarray]:
     shape = (a.shape[0], b.shape[1])
     if ma is None or mb is None:
         mask = np.broadcast_to((ma.any(1)[:, None] if ma is not None else mb.any(0)[None, :] if mb is not None else np.full((1, 1), a.shape[1] > 0)), shape)
     else:
         mask = (ma.astype(np.float32) @ mb.astype(np.float32)) > 0
-    if fast:
-        return (a if ma is None else np.where(ma, a, 0.0)) @ (b if mb is None else np.where(mb, b, 0.0)), mask
+    return [_reduced_pair(s, m, e, a, b, ma, mb) for _, m, e in s.aggs], mask
+
+
+def _reduced_pair(s: Shape, m: str, e: Expr, a: np.ndarray, b: np.ndarray, ma: np.ndarray | None, mb: np.ndarray | None) -> np.ndarray:
+    """One aggregate over the shared axis: a matrix product where it is one, otherwise step by step."""
+    if is_dot(s, m, e):
+        return (a if ma is None else np.where(ma, a, 0.0)) @ (b if mb is None else np.where(mb, b, 0.0))
     ma = np.ones(a.shape, bool) if ma is None else ma
     mb = np.ones(b.shape, bool) if mb is None else mb
-    _, m, e = s.aggs[0]
+    if m == "count":
+        return ma.astype(float) @ mb.astype(float)
     u, unit = s.monoids[m]
-    out = np.full(mask.shape, float(unit))
+    out = np.full((a.shape[0], b.shape[1]), float(unit))
     names = [x.value for x in s.inputs]
     with np.errstate(all="ignore"):
         for k in range(a.shape[1]):
-            h = np.ones(mask.shape) if m == "count" else to_numpy(e, dict(s.numbers) | {names[0]: a[:, k, None], names[1]: b[None, k, :]})
+            h = to_numpy(e, dict(s.numbers) | {names[0]: a[:, k, None], names[1]: b[None, k, :]})
             out = u(out, np.where(ma[:, k, None] & mb[None, k, :], h, unit))
-    return np.asarray(out, float), mask
+    return np.asarray(out, float)
 
 
 def reduced(s: Shape, dims: tuple[int, ...], broadcast: int | None = None) -> Tiled:
     """Joined blocks give partial blocks, merged in each task before the shuffle and after it."""
     keyed = key_classes(s)
     order, rank, n, parts = [*keyed, *(a for a in s.order if a not in keyed)], len(keyed), s.side, len(s.aggs)
-    product, fast = is_product(s), fast_product(s, None, rank)
+    product, own = is_product(s), own_conditions(s)
     ufuncs, m = tuple(s.monoids[x][0] for _, x, _ in s.aggs), len(s.order)
     shared = order[-1]
 
@@ -429,14 +469,14 @@ def reduced(s: Shape, dims: tuple[int, ...], broadcast: int | None = None) -> Ti
                 cells = [blocks(b.column(m + 2 * k), (n, n)) for k in range(2)]
                 tiles = {a: b.column(k).to_pylist() for k, a in enumerate(s.order)}
                 for r in range(b.num_rows):
-                    x, y = s.inputs
-                    masks = []
-                    for k, (z, first) in enumerate(((x, keyed[0]), (y, shared))):
+                    tile, pair, masks = {a: tiles[a][r] for a in s.order}, [], []
+                    for k, (z, first) in enumerate(zip(s.inputs, (keyed[0], shared), strict=True)):
                         w = unbits(b.column(m + 2 * k + 1)[r].as_py(), (n, n))
-                        masks.append(w if w is None else oriented(w, z.axes, first))
-                    rect = tuple(extent_of(s, {a: tiles[a][r] for a in s.order}, a) for a in (keyed[0], shared, keyed[1]))
-                    v, mask = product_of(s, oriented(cells[0][r], x.axes, keyed[0]), oriented(cells[1][r], y.axes, shared), *masks, fast, rect)
-                    held.add(tuple(tiles[a][r] for a in keyed), (v,), mask)
+                        pair.append(oriented(cells[k][r], z.axes, first))
+                        masks.append(sifted(s, own[k], k, first, tile, pair[k], w if w is None else oriented(w, z.axes, first)))
+                    rect = tuple(extent_of(s, tile, a) for a in (keyed[0], shared, keyed[1]))
+                    v, mask = product_of(s, *pair, *masks, rect)
+                    held.add(tuple(tiles[a][r] for a in keyed), v, mask)
             else:
                 for r in rows(s, b, order):
                     p, mask = _parts(s, r, order, rank)

@@ -13,8 +13,8 @@ ARRAYS = {
     "mp": "select cast((extract(year from l_shipdate)-1995)*12 + extract(month from l_shipdate)-1 as bigint) i, l_partkey j, sum(l_quantity) v from lineitem group by 1,2",
     "t3": f"select cast(c_nationkey as bigint) i, cast(b.bi as bigint) j, cast((extract(year from l_shipdate)-1995)*12 + extract(month from l_shipdate)-1 as bigint) k, sum(l_quantity) v from {SALES} join part on l_partkey=p_partkey join (select p_brand pb, row_number() over (order by p_brand)-1 bi from (select distinct p_brand from part) d) b on b.pb=p_brand group by 1,2,3",
     "emb": "select vec_id i, cast(g.k as bigint) j, cast(embedding[g.k+1] as double) v from embeddings, (select unnest(range(64)) k) g",
-    "p0": "select c_custkey i, r, cast((31*c_custkey+17*r) % 97 as double)/97 v from customer cross join (select unnest(range(4)) r) k",
-    "q0": "select p_partkey j, r, cast((13*p_partkey+29*r) % 97 as double)/97 v from part cross join (select unnest(range(4)) r) k",
+    "p0": "select c_custkey i, r, cast((31*c_custkey+17*r) % 97 as double)/97 v from customer cross join (select unnest(range(8)) r) k",
+    "q0": "select p_partkey j, r, cast((13*p_partkey+29*r) % 97 as double)/97 v from part cross join (select unnest(range(8)) r) k",
 }
 
 
@@ -61,6 +61,13 @@ METHODS: dict[str, str] = {
     "frobenius": with_("nn", "select round(sqrt(sum(v*v)),6) v from nn"),
     "smooth_count": with_("nn", SMOOTH.format(f="avg(n.v)")),
     "smooth_coord": with_("nn", SMOOTH.format(f="avg(n.v)")),
+    "smooth_comprehension": with_("nn", SMOOTH.format(f="avg(n.v)")),
+    "histogram_tiles": with_("qty", "select cast(floor(v/10) as bigint) i, cast(count(*) as double) v from qty group by 1"),
+    "coarsen_tiles": with_("qty", "select i//10 i, j//10 j, sum(v) v from qty group by 1,2"),
+    "gbj_mean": with_("qty", "select x.j i, y.j j, round(avg(x.v*y.v),6) v from qty x join qty y on x.i=y.i group by 1,2"),
+    "gbj_conditions": with_("qty", "select x.j i, y.j j, sum(x.v*y.v) v from qty x join qty y on x.i=y.i where x.v > 20 and y.j % 2 = 0 group by 1,2"),
+    "row_sums_native": with_("qty", "select n.i, round(coalesce(sum(v),0),6) v from (select unnest(range((select max(p_partkey)+1 from part))) i) n left join qty on qty.i=n.i group by 1"),
+    "col_max_native": with_("qty", "select n.i, round(case when count(v) < (select max(p_partkey)+1 from part) then greatest(coalesce(max(v),0),0) else max(v) end,6) v from (select unnest(range((select max(s_suppkey)+1 from supplier))) i) n left join qty on qty.j=n.i group by 1"),
     "smooth_zero9": with_("nn", SMOOTH.format(f="sum(n.v)/9")),
     "sorted_vector_true": "select count(*) = 0 as ok from (select ts, lead(ts) over (order by event_id) nx from events) z where nx < ts",
     "sorted_vector_false": "select count(*) = 0 as ok from (select o_orderdate d, lead(o_orderdate) over (order by o_orderkey) nx from orders) z where nx < d",

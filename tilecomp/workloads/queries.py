@@ -282,6 +282,56 @@ def smooth_coord(spark, d):
     return cells(comp(text, spark, A=cat.nn(spark, d)), digits=4)
 
 
+@query
+def smooth_comprehension(spark, d):
+    """The same definition on blocks, where it is a group by a computed key."""
+    text = "tiled(25, 25)[ ((p, q), mean(x)) for ((i, j), x) in A for p in span(i - 1, i + 1) for q in span(j - 1, j + 1) group by (p, q) ]"
+    return cells(comp(text, spark, "computed_key", A=cat.tiled(cat.nn(spark, d), 7)), digits=4)
+
+
+@query
+def histogram_tiles(spark, d):
+    """Cells of each ten of values."""
+    q = _qty(spark, d)
+    top = int((la.total(q, "max").first()[0] or 0) // 10) + 1
+    return cells(comp(f"block({top})[ (b, count(x)) for ((i, j), x) in M let b = int(x / 10) group by b ]", spark, "computed_key", M=q), "i")
+
+
+@query
+def coarsen_tiles(spark, d):
+    """Sums of squares of ten by ten cells."""
+    q = _qty(spark, d)
+    n, m = (-(-x // 10) for x in q.dims)
+    return cells(comp(f"tiled({n}, {m})[ ((p, q), sum(x)) for ((i, j), x) in M group by (p, q) = (i // 10, j // 10) ]", spark, "computed_key", M=q))
+
+
+@query
+def gbj_mean(spark, d):
+    """Two aggregates in one group-by-join: the mean of products over common parts."""
+    q = _qty(spark, d)
+    text = f"tiled({q.dims[1]}, {q.dims[1]})[ ((i, j), mean(x * y)) for ((k, i), x) in A for ((kk, j), y) in A if k == kk group by (i, j) ]"
+    return cells(comp(text, spark, "gbj_grid", A=q), digits=6)
+
+
+@query
+def gbj_conditions(spark, d):
+    """Conditions of one operand each, checked on its blocks before they are multiplied."""
+    q = _qty(spark, d)
+    text = f"tiled({q.dims[1]}, {q.dims[1]})[ ((i, j), sum(x * y)) for ((k, i), x) in A for ((kk, j), y) in A if k == kk if x > 20 if j % 2 == 0 group by (i, j) ]"
+    return cells(comp(text, spark, "gbj_grid", A=q))
+
+
+@query
+def row_sums_native(spark, d):
+    """Reduced by Spark's vector summaries, without a Python kernel; absent cells are zero."""
+    return cells(la.reduce_native(la.densify(_qty(spark, d))), "i", 6)
+
+
+@query
+def col_max_native(spark, d):
+    return cells(la.reduce_native(la.densify(_qty(spark, d)), 0, "max"), "i", 6)
+
+
 def _sorted(spark, d, table: str, key: str, value: str) -> DataFrame:
     v = cat.vector(spark, d, table, key, F.unix_micros(F.col(value).cast("timestamp")).cast("double"))
     return la.is_sorted(Tiled.build(v.df, v.dims, 1000))
@@ -345,7 +395,7 @@ def tensor_slice(spark, d):
 def _factorization(spark, d) -> tuple[Tiled, Tiled, Tiled]:
     r = cat.rate(spark, d)
     side = 256 if max(r.dims) <= 4000 else 1000
-    p, q = cat.factors(spark, *r.dims, 4, side)
+    p, q = cat.factors(spark, *r.dims, 8, side)
     return cat.tiled(r, side), p, q
 
 
