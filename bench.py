@@ -1,7 +1,8 @@
 """Times the headline queries and the comparisons with Spark's block matrices; prints one line of JSON.
 
 BENCH_SF_DIR and BENCH_CPUS choose the tables and the cores. Dense inputs are
-made by formula and kept, for both sides, before the clock starts.
+made by formula and kept in memory, for both sides, before the clock starts;
+names with ``from_files`` read ours from Parquet instead.
 """
 
 from __future__ import annotations
@@ -39,6 +40,7 @@ def main() -> None:
     from tilecomp.relops.queries import QUERIES as relational
     from tilecomp.session import reach
     from tilecomp.workloads import catalog as cat
+    from tilecomp.workloads.sweep import held
     from tilecomp.workloads.queries import QUERIES as methods
 
     reach(spark)
@@ -61,17 +63,20 @@ def main() -> None:
     for name in ("star_join_tensor", "join_asof", "topk_per_row", "cube_marginals"):
         clock(name, lambda name=name: drain(relational[name](spark, SF)))
 
-    a = written_array(cat.synthetic(spark, SIZE, SIZE, SIDE), "bench")
+    stored = written_array(cat.synthetic(spark, SIZE, SIZE, SIDE), "bench")
+    a = held(stored)
     block = bm.to_block_matrix(a).cache()
     count(block)
     clock("add_native", lambda: drain(la.add(a, a, "native").df))
     clock("add_numpy", lambda: drain(la.add(a, a, "numpy").df))
+    clock("add_numpy_from_files", lambda: drain(la.add(stored, stored, "numpy").df))
+    clock("multiply_gbj_grid_from_files", lambda: drain(la.matmul(stored, stored, "gbj_grid").df))
     clock("add_block_matrix", lambda: count(block.add(block)))
     for plan in ("join_reduce", "gbj", "gbj_grid", "gbj_3d", "broadcast"):
         clock(f"multiply_{plan}", lambda plan=plan: drain(la.matmul(a, a, plan).df))
     clock("multiply_block_matrix", lambda: count(block.multiply(block)))
 
-    p, q = (written_array(x, "bench") for x in cat.factors(spark, SIZE, SIZE, RANK, SIDE))
+    p, q = (held(x) for x in cat.factors(spark, SIZE, SIZE, RANK, SIDE))
     bp, bq = (bm.to_block_matrix(x).cache() for x in (p, q))
     count(bp), count(bq)
 
@@ -88,10 +93,10 @@ def main() -> None:
     clock("factorization_step", ours, 1)
     clock("factorization_step_block_matrix", theirs, 1)
     ratio = lambda base, own: round(took[base] / took[own], 2)
-    best = min((k for k in took if k.startswith("multiply_") and "block" not in k), key=took.get)
+    best = min((k for k in took if k.startswith("multiply_") and "block" not in k and "files" not in k), key=took.get)
     out = {
         "metric": "headline_total",
-        "value": round(sum(v for k, v in took.items() if "block_matrix" not in k), 3),
+        "value": round(sum(v for k, v in took.items() if "block_matrix" not in k and "from_files" not in k), 3),
         "unit": "sec",
         "queries": took,
         "sf": os.path.basename(SF.rstrip("/")),
