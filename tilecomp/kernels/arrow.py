@@ -7,12 +7,15 @@ array's bounds is present. Cells beyond the bounds are padding and never seen.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
+from itertools import pairwise
 
 import numpy as np
 import pyarrow as pa
 
 MAX_COMBINE_BYTES = 256 << 20
+#: Small batches go back to the JVM together up to this size.
+GATHER_BYTES = 4 << 20
 
 
 def blocks(column: pa.Array, shape: tuple[int, ...]) -> np.ndarray:
@@ -74,6 +77,50 @@ def tile_schema(rank: int) -> str:
     return ", ".join([*(f"t{k} long" for k in range(rank)), "cells array<double>", "mask binary"])
 
 
+def gathered(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """``run`` with its small batches put together, as a batch for each block costs more than the block."""
+
+    def together(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, size = [], 0
+        for b in run(batches):
+            held.append(b)
+            size += b.nbytes
+            if size >= GATHER_BYTES:
+                yield held[0] if len(held) == 1 else pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+                held, size = [], 0
+        if held:
+            yield from pa.Table.from_batches(held).combine_chunks().to_batches()
+
+    return together
+
+
+def pasted(parts: Iterator[tuple[list[np.ndarray], np.ndarray, np.ndarray]], dims: tuple[int, ...], n: int) -> Iterator[pa.RecordBatch]:
+    """Blocks from cells (coordinates of the block, positions in it, values) that come in order of their blocks; one block is held at a time."""
+    rank, shape = len(dims), (n,) * len(dims)
+    tile = out = mask = None
+    count = 0
+
+    def close() -> pa.RecordBatch:
+        if int(mask.sum()) != count:
+            raise ValueError("two cells have one index")
+        return tile_batch([(*tile, out.reshape(shape), slim(mask.reshape(shape), tile, dims, n))], rank)
+
+    for keys, pos, v in parts:
+        if not len(pos):
+            continue
+        starts = np.flatnonzero(np.any([k[1:] != k[:-1] for k in keys], axis=0)) + 1
+        for a, z in pairwise([0, *starts.tolist(), len(pos)]):
+            at = tuple(int(k[a]) for k in keys)
+            if at != tile:
+                if tile is not None:
+                    yield close()
+                tile, out, mask, count = at, np.zeros(n**rank), np.zeros(n**rank, bool), 0
+            out[pos[a:z]], mask[pos[a:z]] = v[a:z], True
+            count += z - a
+    if tile is not None:
+        yield close()
+
+
 class Combiner:
     """Merges partial tiles of one key by a tuple of ufuncs; hands everything out when it holds too much."""
 

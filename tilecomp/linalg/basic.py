@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tilecomp.kernels.arrow import blocks, slim, tile_batch, tile_schema, unbits, within
+from tilecomp.kernels.arrow import blocks, gathered, slim, tile_batch, tile_schema, unbits, within
 from tilecomp.plan.choose import comp
 from tilecomp.storage.arrays import Tiled, generate, tile_columns
 
@@ -53,7 +53,7 @@ def densify(a: Tiled, fill: float = 0.0) -> Tiled:
                     mask = within(tile, dims, n) if mask is None else mask
                 yield tile_batch([(*tile, np.where(mask, x, np.where(within(tile, dims, n), fill, 0.0)), None)], rank)
 
-    return Tiled(every.join(a.df, keys, "left").select(*keys, "cells", "mask").mapInArrow(run, tile_schema(rank)), dims, n, True)
+    return Tiled(every.join(a.df, keys, "left").select(*keys, "cells", "mask").mapInArrow(gathered(run), tile_schema(rank)), dims, n, True)
 
 
 def add(a: Tiled, b: Tiled, kernel: str = "auto", op: str = "+") -> Tiled:
@@ -80,7 +80,7 @@ def add(a: Tiled, b: Tiled, kernel: str = "auto", op: str = "+") -> Tiled:
                 yield tile_batch([(*tile, got[0][0] + sign * got[1][0], slim(mask, tile, dims, n))], rank)
 
     both = a.df.join(right, keys, "full_outer").select(*keys, "cells", "mask", "r_cells", "r_mask")
-    return Tiled(both.mapInArrow(run, tile_schema(rank)), dims, n)
+    return Tiled(both.mapInArrow(gathered(run), tile_schema(rank)), dims, n)
 
 
 def _cellwise(a: Tiled, b: Tiled, expr: str, kernel: str = "auto") -> Tiled:

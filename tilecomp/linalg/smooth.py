@@ -7,7 +7,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
-from tilecomp.kernels.arrow import Combiner, blocks, slim, tile_batch, tile_schema, unbits, within
+from tilecomp.kernels.arrow import Combiner, blocks, gathered, slim, tile_batch, tile_schema, unbits, within
 from tilecomp.plan.tiles import partial_batch, partial_schema
 from tilecomp.storage.arrays import Tiled
 
@@ -70,5 +70,5 @@ def smooth(a: Tiled, r: int = 1, boundary: str = "count") -> Tiled:
         if last is not None:
             yield close(last, sums)
 
-    out = a.df.select("t0", "t1", "cells", "mask").mapInArrow(spread, partial_schema(2, 2))
-    return Tiled(out.repartition("t0", "t1").sortWithinPartitions("t0", "t1").mapInArrow(merge, tile_schema(2)), dims, n)
+    out = a.df.select("t0", "t1", "cells", "mask").mapInArrow(gathered(spread), partial_schema(2, 2))
+    return Tiled(out.repartition("t0", "t1").sortWithinPartitions("t0", "t1").mapInArrow(gathered(merge), tile_schema(2)), dims, n)

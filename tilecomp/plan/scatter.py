@@ -14,7 +14,7 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 
-from tilecomp.kernels.arrow import indices, slim, tile_batch, tile_schema, within
+from tilecomp.kernels.arrow import gathered, indices, slim, tile_batch, tile_schema, within
 from tilecomp.lang.ast import Comp, Const, Expr, Gen, Group, Let, PTuple, PVar, RangeE, TupleE, Var, Where, free_vars, pattern_vars
 from tilecomp.lang.exprs import to_numpy
 from tilecomp.lang.monoids import MONOIDS
@@ -215,4 +215,4 @@ def scatter(s: Scatter, dims: tuple[int, ...]) -> Tiled:
 
     schema = ", ".join([*(f"{k} long" for k in keys), "pos array<int>", *(f"p{k} array<double>" for k in range(count))])
     parts = joined(base).mapInArrow(cut, schema)
-    return Tiled(parts.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(paste, tile_schema(rank)), dims, n, partitioned=True)
+    return Tiled(parts.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(gathered(paste), tile_schema(rank)), dims, n, partitioned=True)

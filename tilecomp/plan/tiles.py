@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tilecomp.kernels.arrow import Combiner, bits, blocks, indices, lists, slim, tile_batch, tile_schema, unbits, within
+from tilecomp.kernels.arrow import Combiner, bits, blocks, gathered, indices, lists, pasted, slim, tile_batch, tile_schema, unbits, within
 from tilecomp.lang.ast import BinOp, Comp, Expr, Gen, Group, PTuple, PVar, TupleE, Var, Where, free_vars, pattern_vars
 from tilecomp.lang.exprs import to_column, to_numpy
 from tilecomp.lang.monoids import MONOIDS
@@ -229,7 +229,7 @@ def preserving(s: Shape, dims: tuple[int, ...], kernel: str = "auto") -> Tiled:
                 yield tile_batch([(*tile, np.where(mask, v, 0.0), slim(mask, tile, dims, side))], rank)
 
     complete = all(x.array.complete for x in s.inputs) and not s.conds and exact
-    return Tiled(df.mapInArrow(run, tile_schema(rank)), dims, n, complete)
+    return Tiled(df.mapInArrow(gathered(run), tile_schema(rank)), dims, n, complete)
 
 
 def targets(f, tile: int, side: int, dim: int) -> list[int]:
@@ -265,17 +265,16 @@ def routed(s: Shape, dims: tuple[int, ...]) -> Tiled:
                 tile = np.unravel_index(block[first], tuple(-(-d // n) for d in dims))
                 yield pa.RecordBatch.from_arrays([*(pa.array(t.astype(np.int64)) for t in tile), pa.ListArray.from_arrays(offs, pa.array(pos, pa.int32())), pa.ListArray.from_arrays(offs, pa.array(v))], [*keys, "pos", "vals"])
 
-    def paste(key: tuple, table: pa.Table) -> pa.Table:
-        tile, out, mask = tuple(x.as_py() for x in key), np.zeros(n**rank), np.zeros(n**rank, bool)
-        pos, v = table["pos"].combine_chunks().flatten().to_numpy(), table["vals"].combine_chunks().flatten().to_numpy()
-        out[pos], mask[pos] = v, True
-        if mask.sum() != len(pos):
-            raise ValueError("two cells have one index")
-        shape = (n,) * rank
-        return pa.Table.from_batches([tile_batch([(*tile, out.reshape(shape), slim(mask.reshape(shape), tile, dims, n))], rank)])
+    def paste(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def cells() -> Iterator[tuple]:
+            for b in batches:
+                sizes = b.column(rank).value_lengths().to_numpy()
+                yield [np.repeat(b.column(k).to_numpy(), sizes) for k in range(rank)], b.column(rank).flatten().to_numpy(), b.column(rank + 1).flatten().to_numpy()
 
-    parts = joined(s).mapInArrow(cut, ", ".join([*(f"{k} long" for k in keys), "pos array<int>", "vals array<double>"]))
-    return Tiled(parts.groupBy(*keys).applyInArrow(paste, tile_schema(rank)), dims, n)
+        return pasted(cells(), dims, n)
+
+    parts = joined(s).mapInArrow(gathered(cut), ", ".join([*(f"{k} long" for k in keys), "pos array<int>", "vals array<double>"]))
+    return Tiled(parts.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(gathered(paste), tile_schema(rank)), dims, n)
 
 
 def _parts(s: Shape, r: Row, order: list[str], rank: int) -> tuple[tuple[np.ndarray, ...], np.ndarray]:
@@ -390,7 +389,7 @@ def merge_partials(df: DataFrame, s: Shape, dims: tuple[int, ...]) -> Tiled:
         if held is not None:
             yield close(last, held)
 
-    return Tiled(df.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, tile_schema(rank)), dims, n, partitioned=True)
+    return Tiled(df.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(gathered(run), tile_schema(rank)), dims, n, partitioned=True)
 
 
 def is_dot(s: Shape, monoid: str, e: Expr) -> bool:
@@ -485,4 +484,4 @@ def reduced(s: Shape, dims: tuple[int, ...], broadcast: int | None = None) -> Ti
                 yield from (partial_batch([i], rank, parts) for i in held.drain())
         yield from (partial_batch([i], rank, parts) for i in held.drain())
 
-    return merge_partials(joined(s, broadcast).mapInArrow(run, partial_schema(rank, parts)), s, dims)
+    return merge_partials(joined(s, broadcast).mapInArrow(gathered(run), partial_schema(rank, parts)), s, dims)

@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tilecomp.kernels.arrow import bits, blocks, lists, tile_schema, unbits, within
+from tilecomp.kernels.arrow import blocks, gathered, pasted, tile_schema, unbits, within
 
 LOCAL_LIMIT = 1 << 24
 
@@ -109,30 +109,24 @@ class Tiled:
                     at = np.nonzero(keep)
                     yield pa.RecordBatch.from_arrays([*(pa.array(t * n + a) for t, a in zip(tile, at, strict=True)), pa.array(cells[at])], [*index_columns(rank), "v"])
 
-        return self.df.select(*tile_columns(rank), "cells", "mask").mapInArrow(run, ", ".join([*(f"i{k} long" for k in range(rank)), "v double"]))
+        return self.df.select(*tile_columns(rank), "cells", "mask").mapInArrow(gathered(run), ", ".join([*(f"i{k} long" for k in range(rank)), "v double"]))
 
     @staticmethod
     def build(pairs: DataFrame, dims: tuple[int, ...], side: int, complete: bool = False) -> "Tiled":
         """One shuffle of pairs by block; pairs out of range are dropped, absent cells stay absent."""
         dims, rank = tuple(dims), len(dims)
-        shape, keys = (side,) * rank, tile_columns(rank)
+        keys = tile_columns(rank)
         inside, offset = F.lit(True), F.lit(0).cast("long")
         for k, d in enumerate(dims):
             inside = inside & F.col(f"i{k}").between(0, d - 1)
             offset = offset * side + F.col(f"i{k}") % side
         cells = pairs.where(inside).select(*(F.expr(f"i{k} div {side}").cast("long").alias(f"t{k}") for k in range(rank)), offset.cast("int").alias("pos"), F.col("v").cast("double").alias("v"))
 
-        def run(key: tuple, table: pa.Table) -> pa.Table:
-            tile = tuple(x.as_py() for x in key)
-            out, mask = np.zeros(side**rank), np.zeros(side**rank, bool)
-            at = table["pos"].to_numpy()
-            out[at], mask[at] = table["v"].to_numpy(), True
-            if mask.sum() != len(at):
-                raise ValueError("two cells have one index")
-            full = (mask.reshape(shape) | ~within(tile, dims, side)).all()
-            return pa.table({**{k: [t] for k, t in zip(keys, tile, strict=True)}, "cells": lists(out[None]), "mask": pa.array([None if full else bits(mask)], pa.binary())})
-
-        return Tiled(cells.groupBy(*keys).applyInArrow(run, tile_schema(rank)), dims, side, complete)
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            cols = ([c.to_numpy(zero_copy_only=False) for c in b.columns] for b in batches)
+            return pasted(((c[:rank], c[rank], c[rank + 1]) for c in cols), dims, side)
+
+        return Tiled(cells.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(gathered(run), tile_schema(rank)), dims, side, complete)
 
     def renamed(self, stem: str) -> DataFrame:
         """The blocks with every column named apart, for joins of one lineage with itself."""
