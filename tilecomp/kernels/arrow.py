@@ -14,7 +14,7 @@ import numpy as np
 import pyarrow as pa
 
 MAX_COMBINE_BYTES = 256 << 20
-#: Small batches go back to the JVM together up to this size.
+#: Small batches go back to the JVM together once they reach this size.
 GATHER_BYTES = 4 << 20
 
 
