@@ -26,7 +26,7 @@ def smooth(a: Tiled, r: int = 1, boundary: str = "count") -> Tiled:
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = Combiner((np.add, np.add))
         for b in batches:
-            cells = blocks(b.column(2), (n, n))
+            cells = blocks(b.column(2), (n, n), b.column(3))
             for k in range(b.num_rows):
                 t = (b.column(0)[k].as_py(), b.column(1)[k].as_py())
                 mask = unbits(b.column(3)[k].as_py(), (n, n))
