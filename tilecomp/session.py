@@ -23,3 +23,15 @@ def reach(spark: SparkSession) -> SparkSession:
         if name not in env and name not in os.environ:  # a task's kernels use the cores that the task was given
             env[name] = spark.conf.get("spark.task.cpus", "1")
     return spark
+
+
+#: Bytes that Spark may put into one Arrow batch for a Python worker.
+BATCH_BYTES = 8 << 20
+
+
+def small_batches(spark: SparkSession) -> SparkSession:
+    """Blocks go to Python workers in small batches, which are built outside the heap; a smaller bound set by the user stays."""
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    if spark._jvm.org.apache.spark.network.util.JavaUtils.byteStringAsBytes(spark.conf.get(key, "1g")) > BATCH_BYTES:
+        spark.conf.set(key, str(BATCH_BYTES))
+    return spark
